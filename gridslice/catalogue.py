@@ -127,7 +127,7 @@ register("plain_slice", _plain, _from("line3", "i1 = 4", (1,), 3))
 
 # Codes, components, classes -----------------------------------------------------------
 
-_I = [F.col(f"i{j}") for j in range(3)]
+_I = [f"i{j}" for j in range(3)]
 for _k in (2, 3):
     register(
         f"lattice_code_k{_k}",
@@ -149,7 +149,7 @@ for _k in (2, 3):
 
     def _round_trip(s, d, k=_k):
         rows = VOLUMES["line3"].build(s, d).select(*_I)
-        local = [F.when(x % k == 0, lattice.to_local(x, "zero", k)).otherwise(lattice.to_local(x, "one", k)) for x in _I]
+        local = [F.when(x % k == 0, lattice.to_local(x, "zero", k)).otherwise(lattice.to_local(x, "one", k)) for x in map(F.col, _I)]
         rows = rows.select(*_I, *[y.alias(f"l{j}") for j, y in enumerate(local)])
         back = [F.when(F.col(f"i{j}") % k == 0, lattice.to_global(F.col(f"l{j}"), "zero", k)).otherwise(lattice.to_global(F.col(f"l{j}"), "one", k)).alias(f"g{j}") for j in range(3)]
         return rows.select("*", *back)
@@ -195,7 +195,7 @@ register("element_shape", _element_shapes, f"SELECT CAST(k AS INT) AS k, CAST(c
 def _examples(s: SparkSession, d: str) -> DataFrame:
     rows = s.range(1).select(F.explode(F.array(*[F.struct(*[F.lit(x).alias(f"i{j}") for j, x in enumerate(p)]) for p in ((3, 2, 5), (0, 1, 0), (2, 4, 6), (1, 1, 1))])).alias("p")).select("p.*")
     code = lattice.code(_I, 2)
-    axes = F.array_join(F.filter(F.array(*[F.when(x % 2 == 0, F.lit(str(j))) for j, x in enumerate(_I)]), lambda a: a.isNotNull()), ",")
+    axes = F.array_join(F.filter(F.array(*[F.when(x % 2 == 0, F.lit(str(j))) for j, x in enumerate(map(F.col, _I))]), lambda a: a.isNotNull()), ",")
     return rows.select(*_I, code.alias("component"), F.lpad(F.bin(code), 3, "0").alias("bits"), axes.alias("axes"), lattice.klass(code, 3).alias("klass"))
 
 
@@ -251,7 +251,7 @@ def _corner(s: SparkSession, d: str) -> DataFrame:
 
 
 _CORNER_SQL = f"SELECT i0 AS x, i1 AS y FROM ({VOLUMES['emb2'].sql}) WHERE i0 < 64"
-_XY = [F.col("x"), F.col("y")]
+_XY = ["x", "y"]
 register("morton_code", lambda s, d: _corner(s, d).withColumn("code", curves.morton(_XY, 6)), f"SELECT x, y, {oracles.morton(['x', 'y'], 6)} AS code FROM ({_CORNER_SQL})")
 register("lex_code", lambda s, d: _corner(s, d).withColumn("code", curves.lexicographic(_XY, (1, 0), (64, 64))), f"SELECT x, y, CAST(y * 64 + x AS BIGINT) AS code FROM ({_CORNER_SQL})")
 register("hilbert_code", lambda s, d: _corner(s, d).withColumn("code", curves.hilbert(_XY, 6)))

@@ -12,12 +12,17 @@ def bits_for(extents: Sequence[int]) -> int:
     return max(1, max(int(m - 1).bit_length() for m in extents))
 
 
+def _columns(cols: Sequence[Column | str]) -> list[Column]:
+    return [F.col(c) if isinstance(c, str) else c for c in cols]
+
+
 def _shift(x: Column, by: int) -> Column:
     return F.shiftleft(x, by) if by >= 0 else F.shiftright(x, -by)
 
 
 def morton(cols: Sequence[Column], bits: int) -> Column:
     """Interleaved bits, the first column's the most significant of each group."""
+    cols = _columns(cols)
     n = len(cols)
     if n * bits > 63:
         raise ValueError("a Morton code has 63 bits at most")
@@ -36,6 +41,7 @@ def morton_rank(cols: Sequence[Column], extents: Sequence[int]) -> Column:
     before.  Per axis these are a stretch of coordinates cut off at the extent, so their
     number is a product; no table of bricks is needed.
     """
+    cols = _columns(cols)
     n, bits = len(cols), bits_for(extents)
     if all(m == 1 << bits for m in extents):
         return morton(cols, bits)
@@ -56,6 +62,7 @@ def morton_rank(cols: Sequence[Column], extents: Sequence[int]) -> Column:
 
 def lexicographic(cols: Sequence[Column], priority: Sequence[int], extents: Sequence[int]) -> Column:
     """Row-major place with ``priority[0]`` outermost."""
+    cols = _columns(cols)
     total = F.lit(0).cast("long")
     for j in priority:
         total = total * F.lit(int(extents[j])).cast("long") + cols[j].cast("long")
@@ -132,4 +139,4 @@ def hilbert(cols: Sequence[Column], bits: int) -> Column:
         return pd.Series(hilbert_batch(np.stack([p.to_numpy() for p in parts], axis=1), bits))
 
     index.__annotations__ = {"parts": pd.Series, "return": pd.Series}
-    return F.pandas_udf(index, T.LongType())(*[c.cast("long") for c in cols])
+    return F.pandas_udf(index, T.LongType())(*[c.cast("long") for c in _columns(cols)])
