@@ -21,9 +21,19 @@ def events_table(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def split_events(spark: SparkSession, sf_dir: str, folder: str, pieces: int = 4) -> str:
-    """The events table as files in order of time, a directory for ``readStream``."""
+    """The events table as a directory for ``readStream``: a file per stretch of time, the oldest written first.
+
+    A replay for tests and demonstrations; a live feed brings its own files.
+    """
     events = events_table(spark, sf_dir)
-    events.repartitionByRange(pieces, "ts").sortWithinPartitions("ts").write.parquet(folder)
+    seconds = F.unix_micros("ts")
+    cuts = events.agg(F.percentile_approx(seconds, [i / pieces for i in range(1, pieces)], 10_000)).first()[0] or []
+    borders = [None, *sorted(set(cuts)), None]
+    for lo, hi in zip(borders, borders[1:]):
+        piece = events
+        piece = piece if lo is None else piece.filter(seconds >= lo)
+        piece = piece if hi is None else piece.filter(seconds < hi)
+        piece.coalesce(1).sortWithinPartitions("ts").write.mode("append").parquet(folder)
     return folder
 
 
