@@ -5,9 +5,8 @@ encoding of its bytes if and only if each token encodes to itself and so does ea
 of neighbours.  The encoding of a prefix therefore ends in the only token that fits the
 encoding of what precedes it, and a nondeterministic machine can follow the vocabulary
 trie from every position at once.  A state of the determinised machine is the set of
-trie nodes under way, each with the tokens that lead up to it; what all of them share is
-certain, so it leaves the state as output.  No token is longer than the longest in the
-vocabulary, which bounds how far output lags behind input.
+trie nodes under way, each with the token that ends where it began.  No token is longer
+than the longest in the vocabulary, which bounds how far output lags behind input.
 
 States and moves are made when a text first needs them and kept per worker.  The store
 of states starts anew beyond ``MAX_STATES``, which costs time and changes nothing.
@@ -32,11 +31,15 @@ from pyspark.sql import types as T
 
 from gridslice.llm.common import per_worker, replace_columns, text_or_empty
 
-MAX_STATES = 200_000
-MAX_PIECES = 300_000
-#: In a state, for a certain token whose name no longer matters.
-_PAST = -2
-#: Pieces of more bytes are not kept, so the store of pieces stays small.
+MAX_STATES = 120_000
+MAX_PIECES = 125_000
+#: Rows handed on at once, which bounds the ids held by a worker.
+ROWS = 256
+#: In a state, for no token: a piece begins.
+_START = -1
+#: Places of a piece after which certain tokens are handed on.
+LOOK_BACK = 4096
+#: Pieces of more characters are not kept, so the store of pieces stays small.
 KEPT_PIECE = 64
 
 
@@ -46,12 +49,15 @@ def read_ranks(path: str) -> dict[bytes, int]:
     return {base64.b64decode(token): int(rank) for token, rank in (line.split() for line in lines if line)}
 
 
-def merge_by_rank(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
-    """Plain byte-pair merging: join the leftmost neighbours of lowest rank until none join."""
+def merge_by_rank(piece: bytes, ranks: dict[bytes, int], stop_at: int = 1 << 60) -> list[int]:
+    """Plain byte-pair merging: join the leftmost neighbours of lowest rank until none join.
+
+    Merges of rank ``stop_at`` and above are not made.
+    """
     parts = [piece[i : i + 1] for i in range(len(piece))]
     while len(parts) > 1:
         rank, at = min(((ranks.get(parts[i] + parts[i + 1], 1 << 60), i) for i in range(len(parts) - 1)))
-        if rank == 1 << 60:
+        if rank >= stop_at:
             break
         parts[at : at + 2] = [parts[at] + parts[at + 1]]
     return [ranks[p] for p in parts]
@@ -60,109 +66,154 @@ def merge_by_rank(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
 class Transducer:
     """Encodes pieces byte by byte.
 
-    A state is ``(ways, here)``.  ``here`` holds the tokens, not yet certain, that encode
-    all bytes so far; each way is a trie node that began earlier, with the tokens before
-    its start.  All of them begin with the last certain token (``-1`` at the start).
+    A state is a flat tuple: the token that ends here, then for each way (a trie node that
+    began earlier) its node and the token that ends where it began; ``_START`` stands for
+    no token.  The token that ends at each place is the state's own, and every token tells
+    its length, so walking back from a place gives the encoding of all before it.  Places
+    at which a way under way may still begin are a token length away at most; what the
+    walks from all of them share is certain and leaves as output.
     """
 
     def __init__(self, ranks: dict[bytes, int]):
         self.ranks = ranks
         self.tokens = {rank: token for token, rank in ranks.items()}
+        self.size = {rank: len(token) for token, rank in ranks.items()}
         self.fits: dict[int, bool] = {}
+        self.halves: dict[int, tuple[int, int] | None] = {}
         self.child: dict[int, int] = {}
         self.token_at: dict[int, int] = {}
-        nodes = 1
+        self.depth = [0]
         for token, rank in ranks.items():
             at = 0
             for b in token:
                 key = at << 8 | b
                 if key not in self.child:
-                    self.child[key] = nodes
-                    nodes += 1
+                    self.child[key] = len(self.depth)
+                    self.depth.append(self.depth[at] + 1)
                 at = self.child[key]
             self.token_at[at] = rank
         #: Nodes that have children; a way that stands elsewhere is over.
         self.inner = {key >> 8 for key in self.child}
-        self.sound: dict[int, bool] = {}
         self._forget()
 
     def _forget(self) -> None:
-        self.numbers: dict[tuple, int] = {}
-        self.states: list[tuple] = []
-        self.moves: dict[int, tuple[int, tuple[int, ...]]] = {}
-        self.start = self._number(((), (-1,)))
+        self.numbers: dict[tuple[int, ...], int] = {}
+        self.states: list[tuple[int, ...]] = []
+        self.ends: list[int] = []
+        self.moves: dict[int, int] = {}
+        self.start = self._number((_START,))
 
-    def _number(self, state: tuple) -> int:
+    def _number(self, state: tuple[int, ...]) -> int:
         number = self.numbers.setdefault(state, len(self.states))
         if number == len(self.states):
             self.states.append(state)
+            self.ends.append(state[0])
         return number
 
+    def _halves(self, token: int) -> tuple[int, int] | None:
+        """The last merge that makes a token; None for a byte, or a token that encodes otherwise."""
+        if token not in self.halves:
+            raw = self.tokens[token]
+            parts = merge_by_rank(raw, self.ranks, stop_at=token)
+            self.halves[token] = (parts[0], parts[1]) if len(raw) > 1 and len(parts) == 2 and self.ranks[self.tokens[parts[0]] + self.tokens[parts[1]]] == token else None
+        return self.halves[token]
+
     def _sound(self, token: int) -> bool:
         """Whether a token encodes to itself."""
-        if token not in self.sound:
-            self.sound[token] = merge_by_rank(self.tokens[token], self.ranks) == [token]
-        return self.sound[token]
+        return self.size[token] == 1 or self._halves(token) is not None
 
     def _fits(self, left: int, right: int) -> bool:
-        key = left << 32 | right
+        """Whether ``left`` and ``right`` side by side are the encoding of their bytes.
+
+        Merges are undone from the last one back; if the parts that then touch at the
+        border could have merged before the merge undone last, the encoding is another.
+        """
+        key = (left + 1) << 32 | right
         known = self.fits.get(key)
         if known is None:
-            pair = self.tokens[left] + self.tokens[right] if left >= 0 else b""
-            known = self.fits[key] = self._sound(right) and (left < 0 or merge_by_rank(pair, self.ranks) == [left, right])
+            known = self.fits[key] = self._sound(right) and (left < 0 or self._apart(left, right))
         return known
 
-    def _move(self, state: tuple, b: int) -> tuple[int, tuple[int, ...]]:
-        ways, here = state
+    def _apart(self, left: int, right: int) -> bool:
+        tokens, ranks = self.tokens, self.ranks
+        before = len(tokens) << 1  # twice the rank of the merge undone last, odd if it stood right of the border
+        while True:
+            across = ranks.get(tokens[left] + tokens[right])
+            if across is not None and 2 * across < before:
+                return False
+            a, b = self._halves(left), self._halves(right)
+            if a is None and b is None:
+                return True
+            if b is None or (a is not None and left > right):
+                before, left = 2 * left, a[1]
+            else:
+                before, right = 2 * right + 1, b[0]
+
+    def _move(self, state: tuple[int, ...], b: int) -> int:
         child, token_at, inner = self.child, self.token_at, self.inner
-        onward, ending = [], None
-        for node, before in (*ways, (0, here)):
+        onward, ending = [_START], None
+        here = state[0]
+        for place in range(1, len(state) + 2, 2):
+            node, before = (state[place], state[place + 1]) if place < len(state) else (0, here)
             after = child.get(node << 8 | b)
             if after is None:
                 continue
             if after in inner:
-                onward.append((after, before))
-            if ending is None and (token := token_at.get(after)) is not None and self._fits(before[-1], token):
-                ending = (*before, token)
+                onward += (after, before)
+            if ending is None and (token := token_at.get(after)) is not None and self._fits(before, token):
+                ending = token
         if ending is None:
             raise ValueError(f"the vocabulary has no token for byte {b}")
-        shared, most = 0, min(len(ending), *(len(before) for _, before in onward)) - 1 if onward else len(ending) - 1
-        while shared < most and all(before[shared + 1] == ending[shared + 1] for _, before in onward):
-            shared += 1
-        out = ending[1 : shared + 1]
-        if shared:
-            onward = [(node, before[shared:]) for node, before in onward]
-            ending = ending[shared:]
-        if ending[0] != _PAST and len(ending) > 1 and all(len(before) > 1 for _, before in onward):
-            # no way ends in the last certain token, so which one it was no longer matters
-            onward = [(node, (_PAST, *before[1:])) for node, before in onward]
-            ending = (_PAST, *ending[1:])
-        return self._number((tuple(onward), ending)), out
-
-    def encode_piece(self, piece: bytes) -> tuple[int, ...]:
+        onward[0] = ending
+        return self._number(tuple(onward))
+
+    def _back(self, path: list[int], place: int, stop: int = 0) -> list[int]:
+        """Tokens between two places of a path, by walking back."""
+        out = []
+        while place > stop:
+            token = path[place - 1]
+            out.append(token)
+            place -= self.size[token]
+        out.reverse()
+        return out
+
+    def _certain(self, path: list[int], state: tuple[int, ...]) -> int:
+        """The last place that the encodings of all places still in question go through."""
+        open_places = {len(path), *(len(path) - self.depth[node] for node in state[1::2])}
+        while len(open_places) > 1:
+            last = max(open_places)
+            open_places.remove(last)
+            open_places.add(last - self.size[path[last - 1]])
+        return open_places.pop()
+
+    def encode_piece(self, piece: bytes) -> list[int]:
         """Tokens of one piece; a piece that is a token stays whole."""
         whole = self.ranks.get(piece)
         if whole is not None:
-            return (whole,)
+            return [whole]
         if len(self.states) > MAX_STATES:
             self._forget()
-        if len(self.fits) > 4 * MAX_STATES:
+        if len(self.fits) > 2 * MAX_STATES:
             self.fits.clear()
         out: list[int] = []
-        moves, at = self.moves, self.start
+        path: list[int] = []
+        moves, ends, at = self.moves, self.ends, self.start
         for b in piece:
             key = at << 8 | b
             step = moves.get(key)
             if step is None:
                 step = moves[key] = self._move(self.states[at], b)
-            at, emitted = step
-            out += emitted
-            if len(self.states) > 4 * MAX_STATES:  # within one very long piece
+            at = step
+            path.append(ends[at])
+            if len(path) >= LOOK_BACK:
                 state = self.states[at]
-                self._forget()
-                moves, at = self.moves, self._number(state)
-        out += self.states[at][1][1:]
-        return tuple(out)
+                cut = self._certain(path, state)
+                out += self._back(path, cut)
+                del path[:cut]
+                if len(self.states) > 2 * MAX_STATES:
+                    self._forget()
+                    moves, ends, at = self.moves, self.ends, self._number(state)
+        return out + self._back(path, len(path))
 
 
 class Encoder:
@@ -178,19 +229,23 @@ class Encoder:
     def encode(self, text: str) -> np.ndarray:
         pieces = self.pieces
         if len(pieces) > MAX_PIECES:
-            pieces.clear()
+            pieces = self.pieces = _Pieces(self.transducer, pieces)
         return np.fromiter(chain.from_iterable(map(pieces.__getitem__, self.split(text))), dtype=np.int32)
 
 
 class _Pieces(dict):
-    def __init__(self, transducer: Transducer):
+    """Tokens of pieces, in two generations: what the older one still serves moves up."""
+
+    def __init__(self, transducer: Transducer, older: dict | None = None):
         super().__init__()
         self.transducer = transducer
+        self.older = dict(older or {})
 
-    def __missing__(self, piece: str) -> tuple[int, ...]:
-        raw = piece.encode()
-        ids = self.transducer.encode_piece(raw)
-        if len(raw) <= KEPT_PIECE:
+    def __missing__(self, piece: str) -> list[int]:
+        ids = self.older.get(piece)
+        if ids is None:
+            ids = self.transducer.encode_piece(piece.encode())
+        if len(piece) <= KEPT_PIECE:
             self[piece] = ids
         return ids
 
@@ -259,6 +314,11 @@ def _vocabulary(rank_file: str) -> dict[int, bytes]:
     return per_worker(f"bpe tokens {rank_file}", lambda: {r: t for t, r in read_ranks(rank_file).items()})
 
 
+def _text_of(row, tokens: dict[int, bytes]) -> str:
+    ids = [] if row is None else row.tolist()
+    return "".join(decode_stream((ids[i : i + _CHUNK] for i in range(0, len(ids), _CHUNK)), tokens))
+
+
 def encode(df: DataFrame, rank_file: str, pattern: str, text: str = "text", out: str = "token_ids") -> DataFrame:
     """Add ``out``, the array<int> of ids of each whole text, without special tokens.
 
@@ -271,11 +331,34 @@ def encode(df: DataFrame, rank_file: str, pattern: str, text: str = "text", out:
     def ids_of(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         encoder = _encoder(rank_file, pattern)
         for texts in batches:
-            yield pd.Series([encoder.encode(t) for t in texts], dtype=object)
+            for lo in range(0, len(texts), ROWS):
+                yield pd.Series([encoder.encode(t) for t in texts.iloc[lo : lo + ROWS]], dtype=object)
 
     return replace_columns(df, {out: ids_of(text_or_empty(text))})
 
 
+_ROUND_TRIP = T.StructType([T.StructField("token_ids", T.ArrayType(T.IntegerType())), T.StructField("decoded", T.StringType())])
+
+
+def round_trip(df: DataFrame, rank_file: str, pattern: str, text: str = "text") -> DataFrame:
+    """Add ``token_ids`` and ``decoded``, as ``encode`` and ``decode`` would, in one pass.
+
+    One Python worker does both, so the vocabulary is held once per task.
+    """
+
+    @F.pandas_udf(_ROUND_TRIP)
+    def both(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        encoder = _encoder(rank_file, pattern)
+        tokens = encoder.transducer.tokens
+        for texts in batches:
+            for lo in range(0, len(texts), ROWS):
+                ids = [encoder.encode(t) for t in texts.iloc[lo : lo + ROWS]]
+                yield pd.DataFrame({"token_ids": pd.Series(ids, dtype=object), "decoded": pd.Series([_text_of(row, tokens) for row in ids], dtype=object)})
+
+    kept = [F.col(f"`{c}`") for c in df.columns if c.lower() not in ("token_ids", "decoded", "_both")]
+    return df.withColumn("_both", both(text_or_empty(text))).select(*kept, "_both.*")
+
+
 def decode(df: DataFrame, rank_file: str, ids: str = "token_ids", out: str = "decoded") -> DataFrame:
     """Add ``out``, the text of each array of ids; a null array gives an empty text."""
 
@@ -283,10 +366,7 @@ def decode(df: DataFrame, rank_file: str, ids: str = "token_ids", out: str = "de
     def text_of(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         tokens = _vocabulary(rank_file)
         for series in batches:
-            texts = []
-            for row in series:
-                row = () if row is None else row.tolist()
-                texts.append("".join(decode_stream((row[i : i + _CHUNK] for i in range(0, len(row), _CHUNK)), tokens)))
-            yield pd.Series(texts, dtype=object)
+            for lo in range(0, len(series), ROWS):
+                yield pd.Series([_text_of(row, tokens) for row in series.iloc[lo : lo + ROWS]], dtype=object)
 
     return replace_columns(df, {out: text_of(F.col(f"`{ids}`"))})

@@ -24,8 +24,7 @@ def op1_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op2_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = _tokenizer_assets.path(RANKS)
     docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
-    encoded = bpe.encode(docs, path, _tokenizer_assets.PATTERN).drop("text")
-    decoded = bpe.decode(encoded, path)
+    decoded = bpe.round_trip(docs, path, _tokenizer_assets.PATTERN)
     ids = F.array_join(F.col("token_ids").cast("array<string>"), ",")
     return decoded.select("doc_id", F.size("token_ids").cast("long").alias("n_tokens"), F.sha2(ids, 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
