@@ -5,6 +5,7 @@ from __future__ import annotations
 import sys
 import tempfile
 import types
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -43,6 +44,14 @@ def cut_lineage(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def written(df: DataFrame) -> DataFrame:
+    """``df`` as a Parquet table in the shared folder; like ``cut_lineage``, for plans whose
+    partitioning a checkpoint cannot carry over (chains of unions)."""
+    path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.parquet(path)
+
+
 def per_worker(name: str, build):
     """``build()`` once for the life of a Python worker process, under ``name``.
 
@@ -70,5 +79,7 @@ def running_sums(numbers: Column, block: int = 256) -> Column:
 
     n_blocks = F.ceil(F.size(numbers) / F.lit(block)).cast("int")
     blocks = F.when(n_blocks > 0, F.transform(F.sequence(F.lit(0), F.greatest(n_blocks - 1, F.lit(0))), lambda b: running(F.slice(numbers, b * block + 1, block)))).otherwise(F.array(running(numbers)))
-    lasts = running(F.transform(blocks, lambda w: F.coalesce(F.get(w, F.size(w) - 1), F.lit(0).cast("long"))))
-    return F.flatten(F.transform(blocks, lambda w, b: F.transform(w, lambda x: x + F.coalesce(F.get(lasts, b - 1), F.lit(0).cast("long")))))
+    carry = lambda all_blocks: running(F.transform(all_blocks, lambda w: F.coalesce(F.get(w, F.size(w) - 1), F.lit(0).cast("long"))))
+    shift = lambda all_blocks, lasts: F.flatten(F.transform(all_blocks, lambda w, b: F.transform(w, lambda x: x + F.coalesce(F.get(lasts, b - 1), F.lit(0).cast("long")))))
+    # one-element arrays bind the blocks and their last sums, so each is made once
+    return F.get(F.transform(F.array(blocks), lambda all_blocks: F.get(F.transform(F.array(carry(all_blocks)), lambda lasts: shift(all_blocks, lasts)), F.lit(0))), F.lit(0))

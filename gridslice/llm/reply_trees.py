@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gridslice.llm.common import cut_lineage, running_sums
+from gridslice.llm.common import cut_lineage, running_sums, written
 
 CHUNK = 64
 OPEN, CLOSE = "<s>", "</s>"
@@ -84,21 +84,20 @@ def best_paths(messages: DataFrame, per_tree: int = 1, max_rounds: int = 40) ->
         if jump.filter("up is not null").isEmpty():
             break
         onward = jump.select("k", F.col("node").alias("up"), F.col("up").alias("up2"), F.col("total").alias("total2"), F.col("steps").alias("steps2"))
-        joined = jump.join(onward, ["k", "up"], "left")
-        jump = cut_lineage(
-            joined.select("k", "node", F.col("up2").alias("up"), (F.col("total") + F.coalesce("total2", F.lit(0.0))).alias("total"), (F.col("steps") + F.coalesce("steps2", F.lit(0))).alias("steps"))
-        )
+        joined = jump.filter("up is not null").join(onward, ["k", "up"])  # messages that have reached their root rest
+        further = joined.select("k", "node", F.col("up2").alias("up"), (F.col("total") + F.col("total2")).alias("total"), (F.col("steps") + F.col("steps2")).alias("steps"))
+        jump = written(further.unionByName(jump.filter("up is null")))
         jumps.append(jump)
     rooted = jump.filter("up is null")
     parents = jumps[0].filter("up is not null").select("k", F.col("up").alias("node")).distinct()
     leaves = rooted.join(parents, ["k", "node"], "left_anti")
     order = Window.partitionBy("k").orderBy(F.desc("total"), F.desc("steps"), "node")
     chosen = leaves.withColumn("path", F.row_number().over(order)).filter(F.col("path") <= per_tree)
-    on_path = cut_lineage(chosen.select("k", "path", "node", (F.col("steps") - 1).alias("place")))
+    on_path = written(chosen.select("k", "path", "node", (F.col("steps") - 1).alias("place")))
     for level, table in reversed(list(enumerate(jumps[:-1]))):
         further = on_path.join(table.filter("up is not null"), ["k", "node"]).select("k", "path", F.col("up").alias("node"), (F.col("place") - (1 << level)).alias("place"))
         on_path = on_path.union(further)
-        on_path = cut_lineage(on_path) if level % 4 == 0 else on_path
+        on_path = written(on_path) if level % 3 == 0 else on_path
     return on_path
 
 
