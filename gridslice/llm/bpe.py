@@ -306,6 +306,14 @@ def decode_stream(chunks: Iterable[Iterable[int]], tokens: dict[int, bytes]) ->
 _CHUNK = 1 << 16
 
 
+def _small_batches(df: DataFrame) -> None:
+    """Let Arrow batches hold 1,000 rows at most, so that texts and ids of few rows lie in memory at once."""
+    conf = df.sparkSession.conf
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(name)) <= 1000:
+        conf.set(name, "1000")
+
+
 def _encoder(rank_file: str, pattern: str) -> Encoder:
     return per_worker(f"bpe {rank_file} {hashlib.sha256(pattern.encode()).hexdigest()}", lambda: Encoder(rank_file, pattern))
 
@@ -334,6 +342,7 @@ def encode(df: DataFrame, rank_file: str, pattern: str, text: str = "text", out:
             for lo in range(0, len(texts), ROWS):
                 yield pd.Series([encoder.encode(t) for t in texts.iloc[lo : lo + ROWS]], dtype=object)
 
+    _small_batches(df)
     return replace_columns(df, {out: ids_of(text_or_empty(text))})
 
 
@@ -355,6 +364,7 @@ def round_trip(df: DataFrame, rank_file: str, pattern: str, text: str = "text")
                 ids = [encoder.encode(t) for t in texts.iloc[lo : lo + ROWS]]
                 yield pd.DataFrame({"token_ids": pd.Series(ids, dtype=object), "decoded": pd.Series([_text_of(row, tokens) for row in ids], dtype=object)})
 
+    _small_batches(df)
     kept = [F.col(f"`{c}`") for c in df.columns if c.lower() not in ("token_ids", "decoded", "_both")]
     return df.withColumn("_both", both(text_or_empty(text))).select(*kept, "_both.*")
 
