@@ -26,6 +26,9 @@ from pyspark.sql import types as T
 from gridslice.llm.common import per_worker, text_or_empty
 
 GRAM_SIZES = (1, 2, 3)
+#: Groups of partitions in which the first rows of a language are chosen, one step after the other; the last step reads
+#: the chosen rows of 16 groups, however many documents a language has.
+_SALTS = (256, 16, 1)
 UNDETERMINED = "und"
 _BATCH = 128
 
@@ -138,8 +141,10 @@ def fit(df: DataFrame, may_learn: Column, text: str = "text", lang: str = "lang"
     """
     key = F.col(f"`{doc_id}`")
     label = F.col(f"`{lang}`").cast("string")
-    order = Window.partitionBy("_lang").orderBy("_h", "_id")
-    ranked = df.filter(may_learn & label.isNotNull() & key.isNotNull()).select(key.alias("_id"), label.alias("_lang"), F.xxhash64(key).alias("_h")).withColumn("_n", F.row_number().over(order)).filter(F.col("_n") <= settings.rows_per_language)
+    ranked = df.filter(may_learn & label.isNotNull() & key.isNotNull()).select(key.alias("_id"), label.alias("_lang"), F.xxhash64(key).alias("_h"), F.spark_partition_id().alias("_salt"))
+    for groups in _SALTS:
+        order = Window.partitionBy("_lang", "_salt").orderBy("_h", "_id")
+        ranked = ranked.withColumn("_salt", F.pmod("_salt", F.lit(groups))).withColumn("_n", F.row_number().over(order)).filter(F.col("_n") <= settings.rows_per_language)
     chosen = ranked.select("_id", "_n").distinct()
     ids = chosen.groupBy("_id").agg(F.min("_n").alias("_n"))
     rows = df.filter(may_learn & label.isNotNull()).select(key.alias("_id"), label.alias("_lang"), text_or_empty(text).alias("_t")).join(F.broadcast(ids), "_id")
