@@ -75,7 +75,7 @@ def op7_quality_rff(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_simhash_anchors(spark: SparkSession, sf_dir: str) -> DataFrame:
-    classes = simhash.classes_of(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    classes = simhash.fingerprint_classes(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return classes.select("doc_id", simhash.as_hex(F.col("fp")).alias("fingerprint"), "component_id")
 
 

@@ -28,6 +28,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from gridslice.llm import shingles
 from gridslice.llm.common import cut_lineage, replace_columns, text_or_empty
 
 THRESHOLD = 2
@@ -236,19 +237,24 @@ def class_table(small: DataFrame) -> DataFrame:
     return rooted.join(least, "root").select("fp", "component_id")
 
 
-def classes_of(df: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, fp, component_id), one row per row of ``df``: texts are read once."""
+def fingerprint_classes(df: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """(doc_id, fp, component_id) by fingerprints, one row per row of ``df``: texts are read once."""
     small = cut_lineage(with_fingerprint(df.select(F.col(f"`{doc_id}`").alias("doc"), F.col(f"`{text}`").alias("body")), "body").select("doc", "fp"))
     return small.join(class_table(small), "fp").select(F.col("doc").alias(doc_id), "fp", "component_id")
 
 
-def keep_first(df: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """The rows of ``df`` whose id is the smallest of their class, columns unchanged.
+def classes_of(df: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = shingles.WORDS, percent: int = shingles.PERCENT) -> DataFrame:
+    """(doc_id, component_id) by shared shingles: fingerprints within two bits miss most near copies."""
+    return shingles.classes_of(df, doc_id, text, words, percent)
+
+
+def keep_first(df: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = shingles.WORDS, percent: int = shingles.PERCENT) -> DataFrame:
+    """The rows of ``df`` whose id is the smallest of their class by shared shingles, columns unchanged.
 
     Of rows repeated with one id a single one stays; rows with a null id all stay.
     """
     key = F.col(f"`{doc_id}`")
-    named = classes_of(df, doc_id, text).select(key.alias(doc_id), "component_id")
+    named = classes_of(df, doc_id, text, words, percent)
     keepers = named.filter(key == F.col("component_id")).select(doc_id).distinct()
     kept = df.filter(key.isNotNull()).join(keepers, doc_id, "left_semi").dropDuplicates([doc_id])
     return kept.select(df.columns).union(df.filter(key.isNull()))
