@@ -8,8 +8,8 @@ and instances (forms) make a bipartite graph, weighted by how often they meet; s
 back and forth between them for a few rounds, and patterns that end above a threshold
 mark every value behind them.
 
-All of it is DataFrame expressions.  The graph holds the contexts that make up at least
-``min_share`` of all, so it has at most ``1 / min_share`` of them whatever the input.
+All of it is DataFrame expressions.  The graph holds every context with ``min_values``
+values, however many others there are; it and the accepted patterns stay distributed.
 
 Matches are found without backtracking into what was read (possessive loops where that
 cannot change a match), so very long texts need neither deep stacks nor quadratic time.
@@ -22,7 +22,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridslice.llm.common import cut_lineage, replace_columns, running_sums, text_or_empty
+from gridslice.llm.common import cut_lineage, replace_columns, running_sums, text_or_empty, written
 
 #: Kinds in the order of results.  ``key`` and ``context`` are the method's own.
 KINDS = ("email", "ip", "card", "phone", "key", "context")
@@ -58,7 +58,6 @@ class Bootstrap:
     """Parameters of the search for patterns."""
 
     rounds: int = 4
-    min_share: float = 1e-4
     min_values: int = 3
     accept: float = 0.5
     prior: float = 2.0
@@ -108,9 +107,23 @@ def _cut(df: DataFrame, text: str, kind: str) -> DataFrame:
     return df.withColumns({"_m": F.when(hint, F.regexp_extract_all(t, pattern, F.lit(0))).otherwise(none), "_p": F.when(hint, F.split(t, _pattern(kind), -1)).otherwise(none)})
 
 
-def _accepted(found: Column, accepted: list[str]) -> Column:
-    """Whether the context of a keyed value is an accepted pattern and the value has a digit."""
-    return _context_of(found).isin(accepted) & F.regexp_extract(found, _CONTEXT_PARTS, 3).rlike("[0-9]") if accepted else F.lit(False)
+def _accepted(found: Column, accepted: Column) -> Column:
+    """Whether the context of a keyed value is among the row's accepted ones and the value has a digit."""
+    return F.array_contains(accepted, _context_of(found)) & F.regexp_extract(found, _CONTEXT_PARTS, 3).rlike("[0-9]")
+
+
+def _join_accepted(df: DataFrame, accepted: list[str] | DataFrame) -> DataFrame:
+    """Add ``_ok``: the accepted contexts that stand in ``_t``, or all of a given list."""
+    if isinstance(accepted, list):
+        return df.withColumn("_ok", F.array(*map(F.lit, accepted)))
+    rows = written(df.withColumn("_row", F.monotonically_increasing_id()))
+    met = _cut(rows.filter(_hint("context", F.col("_t"))).select("_row", "_t"), "_t", "context").select("_row", F.explode("_m").alias("f"))
+    held = met.select("_row", _context_of(F.col("f")).alias("context")).distinct().join(accepted.select("context"), "context")
+    return rows.join(held.groupBy("_row").agg(F.collect_set("context").alias("_ok")), "_row", "left").withColumn("_ok", F.coalesce("_ok", F.expr("cast(array() as array<string>)"))).drop("_row")
+
+
+def _none(accepted: list[str] | DataFrame) -> bool:
+    return not accepted if isinstance(accepted, list) else accepted.isEmpty()
 
 
 def _context_of(found: Column) -> Column:
@@ -137,8 +150,8 @@ def _form_of(value: Column) -> Column:
     return F.concat(kind, F.lit(":"), size)
 
 
-def bootstrap(df: DataFrame, text: str = "text", settings: Bootstrap = Bootstrap()) -> list[str]:
-    """Contexts accepted as patterns, sorted; at most ``1 / min_share`` of them.
+def patterns(df: DataFrame, text: str = "text", settings: Bootstrap = Bootstrap()) -> DataFrame:
+    """(context): the contexts accepted as patterns.
 
     Seeds score 1.  In each round a pattern gets the mean score of its values, weighted
     and drawn towards 0 by ``prior`` further values, and a form that is no seed the mean
@@ -149,42 +162,47 @@ def bootstrap(df: DataFrame, text: str = "text", settings: Bootstrap = Bootstrap
     values = found.select(_context_of(F.col("f")).alias("context"), _value_of(F.col("f")).alias("value")).filter(F.col("value").rlike("[0-9]") & (F.length("value") >= 6))
     met = values.groupBy("context", _form_of(F.col("value")).alias("form"), F.col("value").rlike(_SEED).alias("seed")).agg(F.count("*").alias("n"))
     counted = cut_lineage(met)
-    total = counted.agg(F.sum("n")).first()[0] or 0
-    if not total:
-        return []
-    sizes = counted.groupBy("context").agg(F.sum("n").alias("all")).filter(F.col("all") >= max(settings.min_values, settings.min_share * total))
+    sizes = counted.groupBy("context").agg(F.sum("n").alias("all")).filter(F.col("all") >= settings.min_values)
     graph = cut_lineage(counted.join(sizes.select("context"), "context", "left_semi"))
     form_size = graph.groupBy("form").agg(F.sum("n").alias("form_n"), F.sum(F.when(F.col("seed"), F.col("n")).otherwise(0)).alias("seeds"))
     forms = form_size.select("form", (F.col("seeds") / F.col("form_n")).alias("score"))
-    patterns = None
+    scores = None
     for _ in range(settings.rounds):
         scored = graph.join(forms, "form").withColumn("score", F.when(F.col("seed"), 1.0).otherwise(F.col("score")))
-        patterns = scored.groupBy("context").agg((F.sum(F.col("n") * F.col("score")) / (F.sum("n") + settings.prior)).alias("p"))
-        patterns = cut_lineage(patterns)
-        back = graph.join(patterns, "context").withColumn("p", F.when(F.col("seed"), 1.0).otherwise(F.col("p")))
+        scores = scored.groupBy("context").agg((F.sum(F.col("n") * F.col("score")) / (F.sum("n") + settings.prior)).alias("p"))
+        scores = cut_lineage(scores)
+        back = graph.join(scores, "context").withColumn("p", F.when(F.col("seed"), 1.0).otherwise(F.col("p")))
         forms = back.groupBy("form").agg((F.sum(F.col("n") * F.col("p")) / F.sum("n")).alias("score"))
-    return sorted(r["context"] for r in patterns.filter(F.col("p") >= settings.accept).select("context").collect())
+    return scores.filter(F.col("p") >= settings.accept).select("context")
 
 
-def find(df: DataFrame, text: str = "text", accepted: list[str] | None = None, settings: Bootstrap = Bootstrap()) -> DataFrame:
+def bootstrap(df: DataFrame, text: str = "text", settings: Bootstrap = Bootstrap()) -> list[str]:
+    """The accepted contexts as a sorted list, for those who want to look at them."""
+    return sorted(r["context"] for r in patterns(df, text, settings).collect())
+
+
+def find(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame | None = None, settings: Bootstrap = Bootstrap()) -> DataFrame:
     """Add ``pii``, an array of (kind, start, end) in code points, end exclusive.
 
     Spans of base kinds are the leftmost non-overlapping matches that pass their check, by
     kind and start; ``key`` and ``context`` spans follow and overlap none of them.
-    ``accepted`` are patterns of an earlier ``bootstrap``; otherwise it runs on ``df``.  A
+    ``accepted`` are patterns found earlier; otherwise they are found on ``df``.  A
     null or empty text gives an empty array; a column of ``df`` named ``pii`` gives way.
     """
     if accepted is None:
-        accepted = bootstrap(df, text, settings)
+        accepted = patterns(df, text, settings)
     none = F.expr("cast(array() as array<struct<kind:string,start:bigint,end:bigint>>)")
+    kinds = KINDS[:5] if _none(accepted) else KINDS
     out = df.withColumn("_t", text_or_empty(text))
-    for kind in KINDS if accepted else KINDS[:5]:
+    for kind in kinds:
+        if kind == "context":
+            out = _join_accepted(out, accepted)
         out = _cut(out, "_t", kind)
         # the n-th match starts behind n pieces and the n - 1 matches before it
         steps = F.transform(F.col("_m"), lambda m, i: (F.length(F.get(F.col("_p"), i)) + F.when(i > 0, F.length(F.get(F.col("_m"), F.greatest(i - 1, F.lit(0))))).otherwise(0)).cast("long"))
         out = out.withColumn("_s", F.when(F.size("_m") > 0, steps)).withColumn("_s", F.when(F.size("_m") > 0, running_sums(F.col("_s"))))
         if kind == "context":
-            ok = lambda m: _accepted(m, accepted)
+            ok = lambda m: _accepted(m, F.col("_ok"))
             start = lambda m, i: F.get(F.col("_s"), i) + F.length(m) - F.length(F.regexp_extract(m, _CONTEXT_PARTS, 3))
             length = lambda m: F.length(_value_of(m))
         else:
@@ -199,26 +217,28 @@ def find(df: DataFrame, text: str = "text", accepted: list[str] | None = None, s
     out = out.withColumn("_base", base)
     clear = lambda spans, taken: F.when(F.size(spans) > 0, F.filter(spans, lambda s: ~F.exists(taken, lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"])))).otherwise(none)
     out = out.withColumn("_more", F.concat(F.col("_base"), clear(F.col("_key"), F.col("_base"))))
-    spans = F.concat(F.col("_more"), clear(F.col("_context"), F.col("_more"))) if accepted else F.col("_more")
-    return replace_columns(out, {"pii": spans}).drop("_t", "_base", "_more", *[f"_{k}" for k in KINDS])
+    spans = F.concat(F.col("_more"), clear(F.col("_context"), F.col("_more"))) if kinds == KINDS else F.col("_more")
+    return replace_columns(out, {"pii": spans}).drop("_t", "_ok", "_base", "_more", *[f"_{k}" for k in KINDS])
 
 
-def redact(df: DataFrame, text: str = "text", accepted: list[str] | None = None, settings: Bootstrap = Bootstrap()) -> DataFrame:
+def redact(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame | None = None, settings: Bootstrap = Bootstrap()) -> DataFrame:
     """``df`` with every span in ``text`` replaced by its kind in brackets; null stays null.
 
     Kinds are replaced one after the other, in the order of ``KINDS``; brackets and
     letters of a replacement are never part of a later match.
     """
     if accepted is None:
-        accepted = bootstrap(df, text, settings)
-    out = df.withColumn("_t", F.col(f"`{text}`"))
-    for kind in KINDS if accepted else KINDS[:5]:
+        accepted = patterns(df, text, settings)
+    out = replace_columns(df, {"_t": F.col(f"`{text}`")}).drop(text)
+    for kind in KINDS[:5] if _none(accepted) else KINDS:
+        if kind == "context":
+            out = _join_accepted(out, accepted)
         out = _cut(out, "_t", kind)
         mark = f"[{kind.upper()}]"
         if kind == "context":
-            put = lambda m: F.when(_accepted(m, accepted), F.concat(F.substring(m, F.lit(1), F.length(m) - F.length(F.regexp_extract(m, _CONTEXT_PARTS, 3))), F.lit(mark), F.substring(F.regexp_extract(m, _CONTEXT_PARTS, 3), F.length(_value_of(m)) + 1, F.length(m)))).otherwise(m)
+            put = lambda m: F.when(_accepted(m, F.col("_ok")), F.concat(F.substring(m, F.lit(1), F.length(m) - F.length(F.regexp_extract(m, _CONTEXT_PARTS, 3))), F.lit(mark), F.substring(F.regexp_extract(m, _CONTEXT_PARTS, 3), F.length(_value_of(m)) + 1, F.length(m)))).otherwise(m)
         else:
             put = lambda m, k=kind, w=mark: F.when(_holds(k, m), F.lit(w)).otherwise(m)
         joined = F.array_join(F.transform(F.col("_p"), lambda p, i: F.concat(p, F.when(i < F.size("_m"), put(F.get(F.col("_m"), i))).otherwise(""))), "")
         out = out.withColumn("_t", F.when(F.size("_m") > 0, joined).otherwise(F.col("_t"))).drop("_m", "_p")
-    return replace_columns(out, {text: F.col("_t")}).drop("_t").select(*[F.col(f"`{c}`") for c in df.columns])
+    return replace_columns(out, {text: F.col("_t")}).select(*[F.col(f"`{c}`") for c in df.columns])

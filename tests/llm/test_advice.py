@@ -2,7 +2,7 @@
 
 import random
 
-from gridslice.llm import shingles, simhash
+from gridslice.llm import pii, shingles, simhash
 
 
 def test_near_copies_at_the_asked_similarity(spark):
@@ -28,3 +28,15 @@ def test_near_copies_at_the_asked_similarity(spark):
     assert {r.doc_id for r in simhash.keep_first(df).collect()} == set(root)
     assert len(set(root)) < len({r.component_id for r in simhash.fingerprint_classes(df).collect()})
     assert all(shingles.prefix_length(n, 80) == n - -(-4 * n // 5) + 1 for n in range(1, 99))
+
+
+def test_acceptance_does_not_depend_on_the_size_of_the_corpus(spark):
+    """Few seeds of one context among 600,000 other keyed values, which once raised the bar for it."""
+    from pyspark.sql import functions as F
+
+    few = [(-i, f"see api_secret={i:08x}{'a123456789bcdef0' * 2} end") for i in range(1, 51)]
+    alone = spark.createDataFrame([*few, (0, None), (-99, "then api_secret=5f4dcc3b5aa765d61d8327deb882cf9 end")], "doc_id long, text string")
+    many = spark.range(6_000).select((F.col("id") + 1).alias("doc_id"), F.array_join(F.transform(F.sequence(F.lit(1), F.lit(100)), lambda i: F.concat(F.lit("page: "), 123456 + i)), " ").alias("text"))
+    assert pii.bootstrap(alone) == pii.bootstrap(alone.union(many)) == ["api_secret="]
+    left = {r.doc_id: r.text for r in pii.redact(alone.union(many)).filter("doc_id < 1").collect()}
+    assert left.pop(0) is None and set(left.values()) == {"see api_secret=[CONTEXT] end", "then api_secret=[CONTEXT] end"}
