@@ -27,6 +27,8 @@ def test_near_copies_at_the_asked_similarity(spark):
     assert {r.doc_id: r.component_id for r in simhash.classes_of(df).collect()} == dict(enumerate(root))
     assert {r.doc_id for r in simhash.keep_first(df).collect()} == set(root)
     assert len(set(root)) < len({r.component_id for r in simhash.fingerprint_classes(df).collect()})
+    hashed = [shingles.shingle_set(t, 5) for t in texts]
+    assert all(shingles.most_shared(shingles.low_bytes(a), shingles.low_bytes(b)) >= len(set(a) & set(b)) for a in hashed for b in hashed)
     assert all(shingles.prefix_length(n, 80) == n - -(-4 * n // 5) + 1 for n in range(1, 99))
 
 
