@@ -55,7 +55,7 @@ PERMISSIVE = {"mit", "apache", "apache-2.0", "bsd", "bsd-2-clause", "bsd-3-claus
 #: Everything that is no word: ASCII but letters and digits.
 _FOLD = str.maketrans({c: (chr(c + 32) if 65 <= c <= 90 else " ") for c in range(128) if not (48 <= c <= 57 or 97 <= c <= 122)})
 _SPACES = re.compile(" +")
-_TAG = re.compile(r"spdx-license-identifier:[ \t]*([^\r\n]{0,400})", re.IGNORECASE | re.ASCII)
+_TAG = re.compile(r"spdx-license-identifier:[ \t]*([^\r\n]*)", re.IGNORECASE | re.ASCII)
 _TOKEN = re.compile(r"\(|\)|[A-Za-z0-9.+-]+(?::[A-Za-z0-9.+-]+)?")
 _PRECEDENCE = {"with": 3, "and": 2, "or": 1}
 

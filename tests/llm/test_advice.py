@@ -2,7 +2,7 @@
 
 import random
 
-from gridslice.llm import pii, shingles, simhash
+from gridslice.llm import html_blocks, license_scan, pii, shingles, simhash
 
 
 def test_near_copies_at_the_asked_similarity(spark):
@@ -42,3 +42,9 @@ def test_acceptance_does_not_depend_on_the_size_of_the_corpus(spark):
     assert pii.bootstrap(alone) == pii.bootstrap(alone.union(many)) == ["api_secret="]
     left = {r.doc_id: r.text for r in pii.redact(alone.union(many)).filter("doc_id < 1").collect()}
     assert left.pop(0) is None and set(left.values()) == {"see api_secret=[CONTEXT] end", "then api_secret=[CONTEXT] end"}
+
+
+def test_long_licence_expressions():
+    names = [f"Licence-{i}" for i in range(100)]
+    found = license_scan.Scanner().scan(f"SPDX-License-Identifier: MIT AND {' AND '.join(names)}\nnext line")
+    assert set(found[5]) == {"mit", *map(str.lower, names)} and found[6][0].endswith("Licence-99")
