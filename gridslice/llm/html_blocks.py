@@ -29,7 +29,9 @@ WINDOW_LINES = 3
 #: Text of a window, in characters, at which a surge begins; a dive ends below a quarter of it.
 SURGE_CHARS = 80
 
-_RAW = ("script", "style", "noscript", "template", "iframe", "object", "svg", "textarea", "select", "option", "button", "canvas", "audio", "video", "math", "head", "title")
+_RAW = ("script", "style", "iframe", "textarea", "head", "title")
+#: Elements without article text that hold markup: they end at their own or a parent's end tag, ``svg`` and ``math`` also at a self-closing mark.
+_SILENT = frozenset("noscript template object svg select option datalist button canvas audio video math".split())
 _BOILER = frozenset("nav header footer aside form menu dialog fieldset".split())
 _BLOCK = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split()
@@ -56,21 +58,27 @@ class Line:
     links: int
     boiler: bool
     article: bool
+    outer: bool  # inside an article that stands in a container with a boilerplate name
 
 
-def _is_boiler(tag: str, attributes: str, in_article: bool) -> bool:
+def _is_boiler(tag: str, attributes: str, in_article: bool) -> bool | None:
+    """None where only a class or id says so."""
     if tag in _BOILER and not (tag == "header" and in_article):
         return True
     if not attributes or "=" not in attributes and "hidden" not in attributes:
         return False
     if tag in ("body", "html", "article", "main"):
         return False
+    named = not (tag == "header" and in_article)
     found = {m[1].lower(): m[2] or m[3] or m[4] or "" for m in _ATTRIBUTE.finditer(attributes)}
     if found.get("role", "").lower() in _BOILER_ROLES or found.get("aria-hidden", "").lower() == "true" or re.search(r"(?:^|\s)hidden(?:\s|$|=)", _ATTRIBUTE.sub("", attributes)):
         return True
     if re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", found.get("style", ""), re.IGNORECASE):
         return True
-    return any(_BOILER_WORDS.search(found.get(k, "")) for k in ("class", "id"))
+    return None if named and any(_BOILER_WORDS.search(found.get(k, "")) for k in ("class", "id")) else False
+
+
+_TOP = ("", False, False, False, False, False, False)
 
 
 def lines_of(page: str) -> list[Line]:
@@ -78,14 +86,14 @@ def lines_of(page: str) -> list[Line]:
     lines: list[Line] = []
     held: list[str] = []
     linked = 0
-    stack: list[tuple[str, bool, bool, bool]] = []  # tag, boilerplate, article, link
+    stack: list[tuple[str, bool, bool, bool, bool, bool, bool]] = []  # tag, boilerplate, article, link, silent, named like boilerplate, the same around the article
 
     def flush() -> None:
         nonlocal linked
         text = _WHITE.sub(" ", entities.unescape("".join(held))).strip()
         if text:
-            top = stack[-1] if stack else ("", False, False, False)
-            lines.append(Line(text, linked, top[1], top[2]))
+            top = stack[-1] if stack else _TOP
+            lines.append(Line(text, linked, top[1] or top[5], top[2], top[6]))
         held.clear()
         linked = 0
 
@@ -94,7 +102,7 @@ def lines_of(page: str) -> list[Line]:
         cut = page.find("<", at)
         if cut < 0:
             cut = len(page)
-        if cut > at:
+        if cut > at and not (stack and stack[-1][4]):
             held.append(page[at:cut])
             if stack and stack[-1][3]:
                 linked += cut - at
@@ -136,9 +144,15 @@ def lines_of(page: str) -> list[Line]:
                 del stack[place:]
         if tag == "li" and (place := next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] in ("li", "ul", "ol")), None)) is not None and stack[place][0] == "li":
             del stack[place:]
-        up = stack[-1] if stack else ("", False, False, False)
+        if tag in ("svg", "math") and attributes.rstrip().endswith("/"):
+            continue
+        if tag == "option" and stack and stack[-1][0] == "option":
+            stack.pop()
+        up = stack[-1] if stack else _TOP
         main = tag in ("article", "main") or 'role="main"' in attributes
-        stack.append((tag, up[1] or _is_boiler(tag, attributes, up[2]), up[2] or main, up[3] or tag == "a"))
+        boiler = _is_boiler(tag, attributes, up[2])
+        enters = main and not up[2]
+        stack.append((tag, up[1] or bool(boiler), up[2] or main, up[3] or tag == "a", up[4] or tag in _SILENT, not enters and (up[5] or boiler is None), up[5] if enters else up[6]))
     flush()
     return lines
 
@@ -174,6 +188,9 @@ def surge_and_dive(lengths: list[int], window: int = WINDOW_LINES, surge: int =
 
 def main_text(page: str) -> str:
     lines = lines_of(page)
+    if any(x.article and not x.boiler and not x.outer for x in lines):
+        # other articles are in the page, so those in named containers are comments or teasers
+        lines = [x for x in lines if not x.outer]
     if any(x.article and not x.boiler for x in lines):
         lines, surge = [x for x in lines if x.article and not x.boiler], 1
         lengths = [len(x.text) for x in lines]

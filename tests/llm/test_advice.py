@@ -48,3 +48,15 @@ def test_long_licence_expressions():
     names = [f"Licence-{i}" for i in range(100)]
     found = license_scan.Scanner().scan(f"SPDX-License-Identifier: MIT AND {' AND '.join(names)}\nnext line")
     assert set(found[5]) == {"mit", *map(str.lower, names)} and found[6][0].endswith("Licence-99")
+
+
+def test_main_text_is_whole():
+    long = "word " * 60
+    for odd in ("<datalist><option value=a><option value=b></datalist>", "<svg viewBox='0 0 1 1'/>", "<div><button>Press</div>", "<p><select><option>x</p>"):
+        assert html_blocks.main_text(f"<body>{odd}<article><h1>Head</h1><p>{long}</p></article></body>") == f"Head\n{long.strip()}"
+    for around in ("content-sidebar-wrap", "has-sidebar"):
+        page = f"<body><div class='{around}'><article><header class='entry-header'><h1>Head</h1></header><p>{long}</p><div class='comments'><p>no</p></div></article></div></body>"
+        assert html_blocks.main_text(page) == f"Head\n{long.strip()}"
+    cards = f"<body><article><p>{long}</p></article><div class='comments'><article><p>first!</p></article></div></body>"
+    assert html_blocks.main_text(cards) == long.strip()
+    assert html_blocks.main_text("<article><p>a <button>go</button>b</p></article>") == "a b"
