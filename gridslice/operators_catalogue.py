@@ -33,14 +33,14 @@ def vol(name: str):
 
 
 def _written_as(fmt: str):
-    """Voxels of a slab written in a format and read back."""
+    """The whole volume written in a format; a slab of it read back."""
 
     def run(s: SparkSession, d: str) -> DataFrame:
-        rows = V["line3"].build(s, d).filter("i0 < 8")
+        rows = V["line3"].build(s, d)
         path = scratch_path(s, fmt)
         options = {"header": "true"} if fmt == "csv" else {}
         rows.write.format(fmt).options(**options).save(path)
-        return s.read.format(fmt).schema(rows.schema).options(**options).load(path)
+        return s.read.format(fmt).schema(rows.schema).options(**options).load(path).filter("i0 < 8")
 
     return run
 
@@ -50,11 +50,11 @@ for _fmt in ("parquet", "csv", "json", "orc"):
 
 
 def _text_scan(s: SparkSession, d: str) -> DataFrame:
-    rows = V["line3"].build(s, d).filter("i0 < 8")
+    rows = V["line3"].build(s, d)
     path = scratch_path(s, "text")
     rows.select(F.concat_ws(" ", *rows.columns)).write.text(path)
     parts = F.split("value", " ")
-    return s.read.text(path).select(*[F.get(parts, j).cast(f.dataType).alias(f.name) for j, f in enumerate(rows.schema.fields)])
+    return s.read.text(path).select(*[F.get(parts, j).cast(f.dataType).alias(f.name) for j, f in enumerate(rows.schema.fields)]).filter("i0 < 8")
 
 
 register("scan_text", _text_scan, _from("line3", "i0 < 8", n=3))
@@ -124,7 +124,7 @@ register("filter_iso", lambda s, d: V["line3"].build(s, d).filter("n >= 15"), _f
 
 
 def _filled(s: SparkSession, d: str) -> DataFrame:
-    return slicing.filled(slicing.slice(stored(s, d, "conv2"), 1, 6), {"i0": 100}, {"n": 0})
+    return slicing.filled(slicing.slice(stored(s, d, "conv2"), 1, 6), {"i0": V["conv2"].extents(s, d)[0]}, {"n": 0})
 
 
 register("filter_fill", _filled, f"SELECT CAST(g AS INT) AS i0, CAST(coalesce(n, 0) AS BIGINT) AS n FROM (SELECT unnest(range(100)) AS g) LEFT JOIN (SELECT * FROM ({V['conv2'].sql}) WHERE i1 = 6) ON i0 = g")
