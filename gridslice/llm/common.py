@@ -71,6 +71,15 @@ def replace_columns(df: DataFrame, new: dict[str, Column]) -> DataFrame:
     return df.select(*kept, *[column.alias(name) for name, column in new.items()])
 
 
+def settled(column: Column) -> Column:
+    """``column`` behind a condition that always holds and that the optimizer takes as not repeatable.
+
+    Filters on the result stay above it, so the expression is made once, instead of being
+    written out again at every reference to it.
+    """
+    return F.when(F.spark_partition_id() >= 0, column)
+
+
 def running_sums(numbers: Column, block: int = 256) -> Column:
     """Running sums of an array in blocks, so that appending stays cheap for long arrays."""
 

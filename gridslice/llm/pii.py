@@ -22,7 +22,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridslice.llm.common import cut_lineage, replace_columns, running_sums, text_or_empty, written
+from gridslice.llm.common import cut_lineage, replace_columns, running_sums, settled, text_or_empty, written
 
 #: Kinds in the order of results.  ``key`` and ``context`` are the method's own.
 KINDS = ("email", "ip", "card", "phone", "key", "context")
@@ -188,6 +188,7 @@ def find(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame | No
     kind and start; ``key`` and ``context`` spans follow and overlap none of them.
     ``accepted`` are patterns found earlier; otherwise they are found on ``df``.  A
     null or empty text gives an empty array; a column of ``df`` named ``pii`` gives way.
+    Conditions on the result are not pushed below it: choose rows before.
     """
     if accepted is None:
         accepted = patterns(df, text, settings)
@@ -218,14 +219,15 @@ def find(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame | No
     clear = lambda spans, taken: F.when(F.size(spans) > 0, F.filter(spans, lambda s: ~F.exists(taken, lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"])))).otherwise(none)
     out = out.withColumn("_more", F.concat(F.col("_base"), clear(F.col("_key"), F.col("_base"))))
     spans = F.concat(F.col("_more"), clear(F.col("_context"), F.col("_more"))) if kinds == KINDS else F.col("_more")
-    return replace_columns(out, {"pii": spans}).drop("_t", "_ok", "_base", "_more", *[f"_{k}" for k in KINDS])
+    return replace_columns(out, {"pii": settled(spans)}).drop("_t", "_ok", "_base", "_more", *[f"_{k}" for k in KINDS])
 
 
 def redact(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame | None = None, settings: Bootstrap = Bootstrap()) -> DataFrame:
     """``df`` with every span in ``text`` replaced by its kind in brackets; null stays null.
 
     Kinds are replaced one after the other, in the order of ``KINDS``; brackets and
-    letters of a replacement are never part of a later match.
+    letters of a replacement are never part of a later match.  Conditions on the result
+    are not pushed below it: choose rows before.
     """
     if accepted is None:
         accepted = patterns(df, text, settings)
@@ -240,5 +242,5 @@ def redact(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame |
         else:
             put = lambda m, k=kind, w=mark: F.when(_holds(k, m), F.lit(w)).otherwise(m)
         joined = F.array_join(F.transform(F.col("_p"), lambda p, i: F.concat(p, F.when(i < F.size("_m"), put(F.get(F.col("_m"), i))).otherwise(""))), "")
-        out = out.withColumn("_t", F.when(F.size("_m") > 0, joined).otherwise(F.col("_t"))).drop("_m", "_p")
+        out = out.withColumn("_t", settled(F.when(F.size("_m") > 0, joined).otherwise(F.col("_t")))).drop("_m", "_p")
     return replace_columns(out, {text: F.col("_t")}).select(*[F.col(f"`{c}`") for c in df.columns])
