@@ -31,9 +31,9 @@ from pyspark.sql import types as T
 
 from gridslice.llm.common import per_worker, replace_columns, text_or_empty
 
-MAX_STATES = 120_000
-MAX_PIECES = 125_000
-#: Rows handed on at once, which bounds the ids held by a worker.
+MAX_STATES = 200_000
+MAX_PIECES = 250_000
+#: Rows handed on at once, which bounds the ids held by a worker; Spark bounds the bytes of a batch that comes in.
 ROWS = 256
 #: In a state, for no token: a piece begins.
 _START = -1
@@ -63,52 +63,62 @@ def merge_by_rank(piece: bytes, ranks: dict[bytes, int], stop_at: int = 1 << 60)
     return [ranks[p] for p in parts]
 
 
+class State:
+    """A state of the determinised machine, and the moves out of it that are known.
+
+    ``end`` is the token that ends here; ``ways`` is flat: for each way under way its trie
+    node and the token that ends where it began, the longest way first.
+    """
+
+    __slots__ = ("end", "ways", "moves")
+
+    def __init__(self, end: int, ways: tuple[int, ...]):
+        self.end, self.ways, self.moves = end, ways, {}
+
+
 class Transducer:
     """Encodes pieces byte by byte.
 
-    A state is a flat tuple: the token that ends here, then for each way (a trie node that
-    began earlier) its node and the token that ends where it began; ``_START`` stands for
-    no token.  The token that ends at each place is the state's own, and every token tells
-    its length, so walking back from a place gives the encoding of all before it.  Places
-    at which a way under way may still begin are a token length away at most; what the
-    walks from all of them share is certain and leaves as output.
+    The token that ends at each place is the state's own, and every token tells its
+    length, so walking back from a place gives the encoding of all before it.  Places at
+    which a way under way may still begin are a token length away at most; what the walks
+    from all of them share is certain and leaves as output.
     """
 
     def __init__(self, ranks: dict[bytes, int]):
         self.ranks = ranks
         self.tokens = {rank: token for token, rank in ranks.items()}
         self.size = {rank: len(token) for token, rank in ranks.items()}
-        self.fits: dict[int, bool] = {}
         self.halves: dict[int, tuple[int, int] | None] = {}
-        self.child: dict[int, int] = {}
-        self.token_at: dict[int, int] = {}
+        #: Children by byte of each trie node that has any; a way that stands elsewhere is over.
+        self.kids: list[dict[int, int] | None] = [None]
+        self.token_at: list[int | None] = [None]
         self.depth = [0]
         for token, rank in ranks.items():
             at = 0
             for b in token:
-                key = at << 8 | b
-                if key not in self.child:
-                    self.child[key] = len(self.depth)
+                below = self.kids[at]
+                if below is None:
+                    below = self.kids[at] = {}
+                if b not in below:
+                    below[b] = len(self.depth)
                     self.depth.append(self.depth[at] + 1)
-                at = self.child[key]
+                    self.kids.append(None)
+                    self.token_at.append(None)
+                at = below[b]
             self.token_at[at] = rank
-        #: Nodes that have children; a way that stands elsewhere is over.
-        self.inner = {key >> 8 for key in self.child}
         self._forget()
 
     def _forget(self) -> None:
-        self.numbers: dict[tuple[int, ...], int] = {}
-        self.states: list[tuple[int, ...]] = []
-        self.ends: list[int] = []
-        self.moves: dict[int, int] = {}
-        self.start = self._number((_START,))
-
-    def _number(self, state: tuple[int, ...]) -> int:
-        number = self.numbers.setdefault(state, len(self.states))
-        if number == len(self.states):
-            self.states.append(state)
-            self.ends.append(state[0])
-        return number
+        self.states: dict[tuple[int, tuple[int, ...]], State] = {}
+        self.fits: dict[int, dict[int, bool]] = {}
+        self.start = self._state(_START, ())
+
+    def _state(self, end: int, ways: tuple[int, ...]) -> State:
+        found = self.states.get((end, ways))
+        if found is None:
+            found = self.states[end, ways] = State(end, ways)
+        return found
 
     def _halves(self, token: int) -> tuple[int, int] | None:
         """The last merge that makes a token; None for a byte, or a token that encodes otherwise."""
@@ -122,19 +132,12 @@ class Transducer:
         """Whether a token encodes to itself."""
         return self.size[token] == 1 or self._halves(token) is not None
 
-    def _fits(self, left: int, right: int) -> bool:
-        """Whether ``left`` and ``right`` side by side are the encoding of their bytes.
+    def _apart(self, left: int, right: int) -> bool:
+        """Whether two sound tokens side by side are the encoding of their bytes.
 
         Merges are undone from the last one back; if the parts that then touch at the
         border could have merged before the merge undone last, the encoding is another.
         """
-        key = (left + 1) << 32 | right
-        known = self.fits.get(key)
-        if known is None:
-            known = self.fits[key] = self._sound(right) and (left < 0 or self._apart(left, right))
-        return known
-
-    def _apart(self, left: int, right: int) -> bool:
         tokens, ranks = self.tokens, self.ranks
         before = len(tokens) << 1  # twice the rank of the merge undone last, odd if it stood right of the border
         while True:
@@ -149,37 +152,44 @@ class Transducer:
             else:
                 before, right = 2 * right + 1, b[0]
 
-    def _move(self, state: tuple[int, ...], b: int) -> int:
-        child, token_at, inner = self.child, self.token_at, self.inner
-        onward, ending = [_START], None
-        here = state[0]
-        for place in range(1, len(state) + 2, 2):
-            node, before = (state[place], state[place + 1]) if place < len(state) else (0, here)
-            after = child.get(node << 8 | b)
+    def _move(self, state: State, b: int) -> State:
+        kids, token_at, here = self.kids, self.token_at, state.end
+        onward: list[int] = []
+        ending = None
+        pairs = iter((*state.ways, 0, here))
+        for node, before in zip(pairs, pairs):
+            after = kids[node].get(b)
             if after is None:
                 continue
-            if after in inner:
+            if kids[after] is not None:
                 onward += (after, before)
-            if ending is None and (token := token_at.get(after)) is not None and self._fits(before, token):
-                ending = token
+            if ending is None and (token := token_at[after]) is not None:
+                row = self.fits.get(before)
+                if row is None:
+                    row = self.fits[before] = {}
+                fits = row.get(token)
+                if fits is None:
+                    fits = row[token] = self._sound(token) and (before < 0 or self._apart(before, token))
+                if fits:
+                    ending = token
         if ending is None:
             raise ValueError(f"the vocabulary has no token for byte {b}")
-        onward[0] = ending
-        return self._number(tuple(onward))
+        found = state.moves[b] = self._state(ending, tuple(onward))
+        return found
 
     def _back(self, path: list[int], place: int, stop: int = 0) -> list[int]:
         """Tokens between two places of a path, by walking back."""
-        out = []
+        out, size = [], self.size
         while place > stop:
             token = path[place - 1]
             out.append(token)
-            place -= self.size[token]
+            place -= size[token]
         out.reverse()
         return out
 
-    def _certain(self, path: list[int], state: tuple[int, ...]) -> int:
+    def _certain(self, path: list[int], state: State) -> int:
         """The last place that the encodings of all places still in question go through."""
-        open_places = {len(path), *(len(path) - self.depth[node] for node in state[1::2])}
+        open_places = {len(path), *(len(path) - self.depth[node] for node in state.ways[::2])}
         while len(open_places) > 1:
             last = max(open_places)
             open_places.remove(last)
@@ -193,27 +203,20 @@ class Transducer:
             return [whole]
         if len(self.states) > MAX_STATES:
             self._forget()
-        if len(self.fits) > 2 * MAX_STATES:
-            self.fits.clear()
         out: list[int] = []
         path: list[int] = []
-        moves, ends, at = self.moves, self.ends, self.start
+        state = self.start
         for b in piece:
-            key = at << 8 | b
-            step = moves.get(key)
-            if step is None:
-                step = moves[key] = self._move(self.states[at], b)
-            at = step
-            path.append(ends[at])
+            state = state.moves.get(b) or self._move(state, b)
+            path.append(state.end)
             if len(path) >= LOOK_BACK:
-                state = self.states[at]
                 cut = self._certain(path, state)
                 out += self._back(path, cut)
                 del path[:cut]
                 if len(self.states) > 2 * MAX_STATES:
                     self._forget()
-                    moves, ends, at = self.moves, self.ends, self._number(state)
-        return out + self._back(path, len(path))
+                    state = self._state(state.end, state.ways)
+        return out + self._back(path, len(path)) if out else self._back(path, len(path))
 
 
 class Encoder:
@@ -306,14 +309,6 @@ def decode_stream(chunks: Iterable[Iterable[int]], tokens: dict[int, bytes]) ->
 _CHUNK = 1 << 16
 
 
-def _small_batches(df: DataFrame) -> None:
-    """Let Arrow batches hold 1,000 rows at most, so that texts and ids of few rows lie in memory at once."""
-    conf = df.sparkSession.conf
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(conf.get(name)) <= 1000:
-        conf.set(name, "1000")
-
-
 def _encoder(rank_file: str, pattern: str) -> Encoder:
     return per_worker(f"bpe {rank_file} {hashlib.sha256(pattern.encode()).hexdigest()}", lambda: Encoder(rank_file, pattern))
 
@@ -342,7 +337,6 @@ def encode(df: DataFrame, rank_file: str, pattern: str, text: str = "text", out:
             for lo in range(0, len(texts), ROWS):
                 yield pd.Series([encoder.encode(t) for t in texts.iloc[lo : lo + ROWS]], dtype=object)
 
-    _small_batches(df)
     return replace_columns(df, {out: ids_of(text_or_empty(text))})
 
 
@@ -364,7 +358,6 @@ def round_trip(df: DataFrame, rank_file: str, pattern: str, text: str = "text")
                 ids = [encoder.encode(t) for t in texts.iloc[lo : lo + ROWS]]
                 yield pd.DataFrame({"token_ids": pd.Series(ids, dtype=object), "decoded": pd.Series([_text_of(row, tokens) for row in ids], dtype=object)})
 
-    _small_batches(df)
     kept = [F.col(f"`{c}`") for c in df.columns if c.lower() not in ("token_ids", "decoded", "_both")]
     return df.withColumn("_both", both(text_or_empty(text))).select(*kept, "_both.*")
 
