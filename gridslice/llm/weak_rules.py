@@ -36,8 +36,9 @@ def features(df: DataFrame, text: str = "text") -> DataFrame:
     """Add the ``COUNTS`` of each whole text as long columns; a null text has no words.
 
     ``n_repeat_words`` counts words inside a three-word window that the text holds at
-    least twice; windows are told apart by 64-bit hashes.  ``n_dup_lines`` counts lines
-    with a word that equal an earlier line.
+    least twice: windows are sorted by a hash and then by their words, so only equal words
+    are neighbours that count.  ``n_dup_lines`` counts lines with a word that equal an
+    earlier line.
     """
     t = F.col("_t")
     out = df.drop(*[c for c in df.columns if c.lower() in COUNTS]).withColumn("_t", text_or_empty(text))
@@ -49,9 +50,14 @@ def features(df: DataFrame, text: str = "text") -> DataFrame:
     hashes = F.when(n >= 3, F.transform(F.sequence(F.lit(0), F.greatest(n - 3, F.lit(0))), lambda i: F.xxhash64(F.get(w, i), F.get(w, i + 1), F.get(w, i + 2))))
     out = out.withColumn("_h", hashes)
     repeats = F.size(F.array_distinct(F.col("_h"))) < F.size("_h")
-    out = out.withColumn("_o", F.when(repeats, F.sort_array(F.transform(F.col("_h"), lambda h, i: F.struct(h.alias("h"), i.alias("i"))))))
+    window = lambda h, i: F.struct(h.alias("h"), *[F.get(w, i + j).alias(f"w{j}") for j in range(3)], i.alias("i"))
+    out = out.withColumn("_o", F.when(repeats, F.sort_array(F.transform(F.col("_h"), window))))
     o = F.col("_o")
-    again = F.transform(o, lambda s, k: F.when((s["h"] == F.get(o, k - 1)["h"]) | (s["h"] == F.get(o, k + 1)["h"]), s["i"]))
+
+    def same(a: Column, b: Column) -> Column:
+        return (a["h"] == b["h"]) & (a["w0"] == b["w0"]) & (a["w1"] == b["w1"]) & (a["w2"] == b["w2"])
+
+    again = F.transform(o, lambda s, k: F.when(same(s, F.get(o, k - 1)) | same(s, F.get(o, k + 1)), s["i"]))
     starts = F.filter(again, lambda i: i.isNotNull())
     covered = F.size(F.array_distinct(F.flatten(F.transform(starts, lambda i: F.array(i, i + 1, i + 2)))))
     lines = F.filter(F.split(t, "\n", -1), lambda x: x.rlike(r"[^\x09-\x0D\x20]"))
@@ -120,7 +126,7 @@ def fit(counted: DataFrame, rounds: int = 12, smoothing: float = 1.0) -> Model:
     """
     rules = votes()
     patterns = counted.select(*[v.cast("int").alias(r) for r, v in rules.items()]).groupBy(*rules).agg(F.count("*").alias("n"))
-    patterns = cut_lineage(patterns.coalesce(1))
+    patterns = cut_lineage(patterns)
     bad_votes = sum((F.when(F.col(r) == -1, 1).otherwise(0) for r in rules), F.lit(0))
     good = F.when(bad_votes == 0, 0.97).when(bad_votes == 1, 0.4).otherwise(0.05)
     model = Model(0.8, {r: {1: (0.8, 0.5), 0: (0.15, 0.2), -1: (0.05, 0.3)} for r in rules})
