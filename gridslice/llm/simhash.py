@@ -8,10 +8,11 @@ fingerprint goes to each anchor within radius + 1 of its half, so a pair that is
 apart there meets at the nearest anchor of either one; no pair is lost.
 
 Work per anchor is bounded.  Anchors with one fingerprint end at a count.  Anchors with
-up to ``small_anchor`` fingerprints are compared in one row.  Fingerprints of larger ones
-(dense families, which no number of anchors thins out) are linked exactly through their
-one-bit neighbourhoods instead: two words are within two bits if and only if they share a
-word at distance one or less from both, and at most 65 words can share one.  Only
+up to ``small_anchor`` fingerprints are compared in one row.  Larger ones (dense families,
+which no number of anchors thins out) are the exit from the comparison per anchor: their
+fingerprints are linked, just as exactly, through their one-bit neighbourhoods.  Two words
+are within two bits if and only if they share a word at distance one or less from both,
+and at most 65 words can share one.  Only
 spanning links leave a comparison, never all pairs.
 
 Copies of a fingerprint collapse before any comparison, and classes are found by
@@ -24,7 +25,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -155,7 +156,8 @@ def links(fps: DataFrame, small_anchor: int = 256) -> DataFrame:
     ``fps`` has one column ``fp`` without repeats.  The transitive closure of the links
     equals that of all pairs within the threshold.
     """
-    replicas = _replicas(fps)
+    tasks = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    replicas = _replicas(fps.repartition(tasks, "fp"))  # a few small partitions would make all replicas
     counts = replicas.groupBy("half", "anchor").agg(F.count("*").alias("members")).filter("members > 1")
     met = replicas.join(counts, ["half", "anchor"])
     compared = (
@@ -251,10 +253,13 @@ def classes_of(df: DataFrame, doc_id: str = "doc_id", text: str = "text", words:
 def keep_first(df: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = shingles.WORDS, percent: int = shingles.PERCENT) -> DataFrame:
     """The rows of ``df`` whose id is the smallest of their class by shared shingles, columns unchanged.
 
-    Of rows repeated with one id a single one stays; rows with a null id all stay.
+    Of rows repeated with one id the one of the smallest text stays (null before others), the
+    first by the remaining columns among equal ones; rows with a null id all stay.
     """
     key = F.col(f"`{doc_id}`")
+    rest = [F.col(f"`{f.name}`") for f in df.schema.fields if f.name not in (doc_id, text) and isinstance(f.dataType, T.AtomicType)]
     named = classes_of(df, doc_id, text, words, percent)
     keepers = named.filter(key == F.col("component_id")).select(doc_id).distinct()
-    kept = df.filter(key.isNotNull()).join(keepers, doc_id, "left_semi").dropDuplicates([doc_id])
+    first = F.row_number().over(Window.partitionBy(key).orderBy(F.col(f"`{text}`"), *rest))
+    kept = df.filter(key.isNotNull()).join(keepers, doc_id, "left_semi").withColumn("_first", first).filter("_first = 1").drop("_first")
     return kept.select(df.columns).union(df.filter(key.isNull()))
