@@ -23,7 +23,11 @@ from gridslice.llm.common import replace_columns, text_or_empty
 
 @dataclass(frozen=True)
 class Settings:
-    """``max_rows`` labelled rows, by a hash of their id, bound what a model is fitted on."""
+    """``max_rows`` labelled rows, by a hash of their id, bound what a model is fitted on.
+
+    Rows above a bar on the hash that lets a tenth more through are left out before any are
+    ordered, so the choice costs the same however many labels there are.
+    """
 
     max_rows: int = 20_000
     features: int = 192
@@ -103,12 +107,14 @@ class Model:
 def isotonic(scores: np.ndarray, labels: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Pooled blocks of a non-decreasing fit: mean score and mean label of each.
 
-    Two made-up rows, one of each label, keep every chance off 0 and 1.
+    Rows of equal scores (to nine decimals) are pooled first, so their order has no part in
+    the result.  Half a made-up row of each label in every block keeps chances off 0 and 1.
     """
-    order = np.argsort(scores, kind="stable")
+    values, place = np.unique(np.round(scores, 9), return_inverse=True)
+    rows, ones = np.bincount(place, minlength=len(values)), np.bincount(place, labels, minlength=len(values))
     blocks: list[list[float]] = []
-    for s, y in zip(scores[order], labels[order]):
-        blocks.append([float(y), 1.0, float(s)])
+    for s, n, y in zip(values, rows, ones):
+        blocks.append([float(y), float(n), float(s * n)])
         while len(blocks) > 1 and blocks[-2][0] / blocks[-2][1] >= blocks[-1][0] / blocks[-1][1]:
             y1, n1, s1 = blocks.pop()
             blocks[-1] = [blocks[-1][0] + y1, blocks[-1][1] + n1, blocks[-1][2] + s1]
@@ -126,7 +132,9 @@ def fit(rows: DataFrame, labels: DataFrame, may_learn: Column, stats: str = "sta
     """
     key = F.col(f"`{doc_id}`")
     known = labels.filter(may_learn & F.col(label).isNotNull() & key.isNotNull()).select(key.alias("_id"), F.col(label).cast("double").alias("y")).groupBy("_id").agg(F.max("y").alias("y"))
-    chosen = known.orderBy(F.xxhash64("_id"), "_id").limit(settings.max_rows)
+    known = known.withColumn("_h", F.xxhash64("_id").bitwiseAND(F.lit((1 << 63) - 1)))
+    bar = int((1 << 63) * min(1.0, 1.1 * settings.max_rows / max(1, known.count()))) - 1
+    chosen = known.filter(F.col("_h") <= bar).orderBy("_h", "_id").limit(settings.max_rows).drop("_h")
     sample = rows.select(key.alias("_id"), F.col(stats).alias("s")).join(F.broadcast(chosen), "_id").withColumn("apart", F.pmod(F.xxhash64(F.lit("calibrate"), "_id"), F.lit(4)) == 0)
     size = len(NAMES)
     sums = sample.agg(F.count("*").alias("n"), *[F.avg(F.get("s", i)).alias(f"m{i}") for i in range(size)], *[F.stddev_pop(F.get("s", i).cast("double")).alias(f"d{i}") for i in range(size)]).first()
