@@ -1,10 +1,11 @@
 """Licence scans: phrases and identifier tags by Aho-Corasick, expressions by shunting-yard.
 
 A text is folded to its words (A-Z lower-cased, words joined by single spaces), and one
-automaton finds every listed phrase that stands on word borders.  Identifier tags
-(``SPDX-License-Identifier:``) are looked for in the raw text; what follows is read as a
-licence expression, a shunting-yard parser brings it to postfix form, and its evaluation
-gives the identifiers it names and whether it can be met with permissive ones alone.
+automaton finds every listed phrase that stands on word borders.  A second automaton finds
+identifier tags (``SPDX-License-Identifier:``) in the text as it is, in any case of A-Z;
+what follows to the end of the line is read as a licence expression, a shunting-yard
+parser brings it to postfix form, and its evaluation gives the identifiers it names and
+whether it can be met with permissive ones alone.
 """
 
 from __future__ import annotations
@@ -55,7 +56,10 @@ PERMISSIVE = {"mit", "apache", "apache-2.0", "bsd", "bsd-2-clause", "bsd-3-claus
 #: Everything that is no word: ASCII but letters and digits.
 _FOLD = str.maketrans({c: (chr(c + 32) if 65 <= c <= 90 else " ") for c in range(128) if not (48 <= c <= 57 or 97 <= c <= 122)})
 _SPACES = re.compile(" +")
-_TAG = re.compile(r"spdx-license-identifier:[ \t]*([^\r\n]*)", re.IGNORECASE | re.ASCII)
+#: Tags before a licence expression: fixed values.
+TAGS = ("spdx-license-identifier:", "license-expression:")
+_LOWER = str.maketrans({c: chr(c + 32) for c in range(65, 91)})
+_LINE = re.compile(r"[^\r\n]*")
 _TOKEN = re.compile(r"\(|\)|[A-Za-z0-9.+-]+(?::[A-Za-z0-9.+-]+)?")
 _PRECEDENCE = {"with": 3, "and": 2, "or": 1}
 
@@ -124,7 +128,7 @@ def evaluate(postfix: list[str]) -> tuple[set[str], bool] | None:
 
 
 class Scanner:
-    """One automaton over the folded phrases, spaces included, so hits stand on borders."""
+    """Automata over folded phrases, spaces included, so hits stand on borders, and over tags."""
 
     def __init__(self):
         import ahocorasick
@@ -133,6 +137,10 @@ class Scanner:
         for phrase in {**NOTICE_PHRASES, **BASE_PHRASES}:
             self.machine.add_word(f" {phrase} ", (phrase, BASE_PHRASES.get(phrase), NOTICE_PHRASES.get(phrase)))
         self.machine.make_automaton()
+        self.tags = ahocorasick.Automaton()
+        for tag in TAGS:
+            self.tags.add_word(tag, tag)
+        self.tags.make_automaton()
 
     def scan(self, text: str) -> tuple:
         words = fold(text)
@@ -155,10 +163,15 @@ class Scanner:
         expressions = []
         permissive = 0
         if ":" in text:
-            for m in _TAG.finditer(text):
-                value = evaluate(to_postfix(m[1]))
+            read = 0  # a tag inside an expression is part of it
+            for end, _ in self.tags.iter(text.translate(_LOWER)):
+                if end < read:
+                    continue
+                line = _LINE.match(text, end + 1)
+                read = line.end()
+                value = evaluate(to_postfix(line[0]))
                 if value:
-                    expressions.append(m[1].strip())
+                    expressions.append(line[0].strip())
                     labels |= value[0]
                     permissive += value[1]
         labels |= base_labels
