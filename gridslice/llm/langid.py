@@ -26,9 +26,8 @@ from pyspark.sql import types as T
 from gridslice.llm.common import per_worker, text_or_empty
 
 GRAM_SIZES = (1, 2, 3)
-#: Groups of partitions in which the first rows of a language are chosen, one step after the other; the last step reads
-#: the chosen rows of 16 groups, however many documents a language has.
-_SALTS = (256, 16, 1)
+#: How many times the rows wanted of a language pass the bar on their hash, before they are ranked.
+_SURPLUS = 1.5
 UNDETERMINED = "und"
 _BATCH = 128
 
@@ -39,6 +38,7 @@ class Settings:
 
     rows_per_language: int = 1000
     landmarks_per_language: int = 16
+    max_languages: int = 1000
     ridge: float = 1e-2
     sharpness: float = 6.0
 
@@ -137,14 +137,22 @@ def fit(df: DataFrame, may_learn: Column, text: str = "text", lang: str = "lang"
     """Fit on a sample of the rows where ``may_learn`` holds and ``lang`` is not null.
 
     The sample takes up to ``rows_per_language`` rows of each language, by a hash of the
-    id; only ids and languages are read to choose it.  None if there is no row to learn from.
+    id; only ids and languages are read to choose it.  Rows are counted first, and a bar on
+    the hash lets through little more than are wanted, so no task ranks a whole language.
+    None if there is no row to learn from.
     """
     key = F.col(f"`{doc_id}`")
     label = F.col(f"`{lang}`").cast("string")
-    ranked = df.filter(may_learn & label.isNotNull() & key.isNotNull()).select(key.alias("_id"), label.alias("_lang"), F.xxhash64(key).alias("_h"), F.spark_partition_id().alias("_salt"))
-    for groups in _SALTS:
-        order = Window.partitionBy("_lang", "_salt").orderBy("_h", "_id")
-        ranked = ranked.withColumn("_salt", F.pmod("_salt", F.lit(groups))).withColumn("_n", F.row_number().over(order)).filter(F.col("_n") <= settings.rows_per_language)
+    hashed = F.xxhash64(key).bitwiseAND(F.lit((1 << 63) - 1))
+    may = df.filter(may_learn & label.isNotNull() & key.isNotNull()).select(key.alias("_id"), label.alias("_lang"), hashed.alias("_h"))
+    counts = may.groupBy("_lang").count().limit(settings.max_languages + 1).collect()
+    if not counts or len(counts) > settings.max_languages:
+        if counts:
+            raise ValueError(f"more than {settings.max_languages} languages: a model holds landmarks of each")
+        return None
+    bars = F.create_map(*[F.lit(x) for r in counts for x in (r["_lang"], int((1 << 63) * min(1.0, _SURPLUS * settings.rows_per_language / r["count"])) - 1)])
+    below = may.filter(F.col("_h") <= F.element_at(bars, F.col("_lang")))
+    ranked = below.withColumn("_n", F.row_number().over(Window.partitionBy("_lang").orderBy("_h", "_id"))).filter(F.col("_n") <= settings.rows_per_language)
     chosen = ranked.select("_id", "_n").distinct()
     ids = chosen.groupBy("_id").agg(F.min("_n").alias("_n"))
     rows = df.filter(may_learn & label.isNotNull()).select(key.alias("_id"), label.alias("_lang"), text_or_empty(text).alias("_t")).join(F.broadcast(ids), "_id")
