@@ -89,9 +89,12 @@ def op9_weak_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
     found = decontam.contamination(docs, read_table(spark, sf_dir, "benchmark").select("item_id", "text"))
+    ids = F.col("matches")["item_id"]
+    places = F.array_join(F.transform("matches", lambda m: F.concat_ws(":", m["item_id"], m["item_word"].cast("string"), m["doc_word"].cast("string"), m["n_words"].cast("string"))), ",")
     return found.select(
-        "doc_id", "n_words", "n_hit", F.size("item_ids").cast("long").alias("n_items"), F.sha2(F.array_join("item_ids", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated")
-    )
+        "doc_id", "n_words", "n_hit", F.size("matches").cast("long").alias("n_items"), F.sha2(F.array_join(ids, ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"),
+        F.coalesce(F.array_max(F.col("matches")["n_words"]), F.lit(0)).cast("long").alias("longest_words"), places.alias("longest_matches"),
+    )
 
 
 def queries() -> dict:
@@ -117,20 +120,26 @@ FROM sized GROUP BY conv_id
 
 _LEAK_SQL = r"""
 WITH item AS (
-  SELECT CAST(item_id AS VARCHAR) AS item_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM benchmark
+  SELECT row_number() OVER () AS b, CAST(item_id AS VARCHAR) AS item_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM benchmark
 ), win AS (
-  SELECT DISTINCT item_id, array_to_string(w[i + 1 : i + 10], ' ') AS k, least(len(w), 10) AS size
-  FROM item, unnest(range(greatest(len(w) - 9, 1))) AS r(i) WHERE len(w) > 0
+  SELECT b, item_id, o, array_to_string(w[o + 1 : o + 10], ' ') AS k, least(len(w), 10) AS size
+  FROM item, unnest(range(greatest(len(w) - 9, 1))) AS r(o) WHERE len(w) > 0
 ), doc AS (
   SELECT row_number() OVER () AS rid, doc_id, coalesce(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'), []) AS w FROM documents
 ), sizes AS (SELECT DISTINCT size FROM win
 ), place AS (
   SELECT rid, i, size, array_to_string(w[i + 1 : i + size], ' ') AS k FROM doc, sizes, unnest(range(greatest(len(w) - size + 1, 0))) AS r(i)
-), hit AS (SELECT rid, i, p.size, item_id FROM place p JOIN win USING (k)
+), hit AS (SELECT rid, i, o, b, p.size, item_id FROM place p JOIN win USING (k)
 ), covered AS (SELECT rid, count(DISTINCT i + j) AS n_hit FROM hit, unnest(range(size)) AS s(j) GROUP BY rid
-), items AS (SELECT rid, count(DISTINCT item_id) AS n_items, string_agg(DISTINCT item_id, ',' ORDER BY item_id) AS ids FROM hit GROUP BY rid)
+), run AS (SELECT *, i - row_number() OVER (PARTITION BY rid, b, i - o ORDER BY i) AS g FROM hit
+), matched AS (SELECT rid, item_id, min(i) AS i, min(o) AS o, count(*) + max(size) - 1 AS n FROM run GROUP BY rid, item_id, b, i - o, g
+), longest AS (SELECT * FROM matched QUALIFY row_number() OVER (PARTITION BY rid, item_id ORDER BY n DESC, i, o) = 1
+), items AS (
+  SELECT rid, count(*) AS n_items, string_agg(item_id, ',' ORDER BY item_id) AS ids, max(n) AS longest_words, string_agg(concat_ws(':', item_id, o, i, n), ',' ORDER BY item_id) AS matches
+  FROM longest GROUP BY rid)
 SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items,
-  sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+  sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated,
+  CAST(coalesce(longest_words, 0) AS BIGINT) AS longest_words, coalesce(matches, '') AS longest_matches
 FROM doc LEFT JOIN covered USING (rid) LEFT JOIN items USING (rid)
 """
 

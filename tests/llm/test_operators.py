@@ -94,22 +94,35 @@ def test_contamination(spark, docs, empty):
     for block in (1 << 20, 8):
         found = decontam.contamination(docs, bench, block_bytes=block)
         assert "score" in found.columns
-        for t, got in by_text(found, "n_words", "n_hit", "item_ids").items():
+        for t, got in by_text(found, "n_words", "n_hit", "matches").items():
             w, hit, who = words(t), set(), set()
             for win, k in wins.items():
                 for i in range(len(w) - len(win) + 1):
                     if tuple(w[i : i + len(win)]) == win:
                         hit |= set(range(i, i + len(win)))
                         who |= k
-            assert got == (len(w), len(hit), sorted(who)), t
+            assert (*got[:2], [m.item_id for m in got[2]]) == (len(w), len(hit), sorted(who)), t
+            for m in got[2]:
+                mine = [words(x) for k, x in items if str(k) == m.item_id]
+                same = lambda v, o, i: next((n for n in range(min(len(v) - o, len(w) - i)) if v[o + n] != w[i + n]), min(len(v) - o, len(w) - i))  # noqa: B023, E731
+                fits = [(-same(v, o, i), i, o) for v in mine for o in range(len(v)) for i in range(len(w)) if v[o] == w[i]]
+                assert (-m.n_words, m.doc_word, m.item_word) == min(x for x in fits if -x[0] >= min(10, min(map(len, mine)))), t
     clean = decontam.drop_contaminated(docs, bench)
     assert clean.columns == docs.columns and "one" not in [r.text for r in clean.collect()]
     assert decontam.contamination(docs, bench.limit(0)).filter("n_hit > 0").isEmpty()
     assert decontam.contamination(empty, bench).count() == 0
-    long = decontam.longest_matches(docs, bench).filter("size(matches) > 0").collect()
+    long = decontam.contamination(docs, bench).filter("n_hit > 0").collect()
     assert any(m.n_words == 14 for r in long for m in r.matches)
 
 
+def test_matches_of_repeating_texts():
+    """Many places times many equal windows, and one very long item, in bounded pieces."""
+    block = decontam.QueryBlock([("a", "x " * 400), ("b", "y x x z " * 30), ("c", " ".join(f"w{i}" for i in range(30_000)))])
+    texts = ["x " * 5000, "y x x z " * 40, " ".join(f"w{i}" for i in range(29_000)) + " end"]
+    shard = decontam.Shard([[block.vocabulary.get(w, 0) for w in decontam.words_of(t)] for t in texts], block)
+    assert sorted(shard.longest()) == [(0, 0, 400, 0, 0), (1, 1, 120, 0, 0), (2, 2, 29_000, 0, 0)]
+
+
 def test_bpe_is_tiktoken(docs, empty):
     import tiktoken
 
