@@ -287,7 +287,72 @@ def test_main_text(spark):
     df = spark.createDataFrame([(1, None, "old"), (2, "", "old"), (3, PAGE.format(body), "old")], "page_id long, html string, text string")
     assert [r.text for r in html_blocks.extract(df).orderBy("page_id").collect()] == ["", "", "Head & tail\nOne two three\nFour <5>"]
     assert html_blocks.extract(df.limit(0)).count() == 0
-    assert html_blocks.surge_and_dive([5, 0, 0, 90, 80, 0, 0, 0, 30]) == (1, 4) or html_blocks.surge_and_dive([5, 0, 0, 90, 80, 0, 0, 0, 30])[1] >= 4
+
+
+def test_stretches_by_brute_force():
+    rnd = random.Random(8)
+    for _ in range(400):
+        weights = [rnd.choice([0, 0, 0, 3, 20, 90, 300]) for _ in range(rnd.randrange(25))]
+        window, n = 3, len(weights)
+        sums = [sum(weights[i : i + window]) for i in range(n)]
+        surge = html_blocks.surge_of(weights)
+        assert html_blocks.window_sums(weights) == sums and surge == max(min(80, max(sums, default=0) / 4), max(sums, default=0) / 10)
+        inside = [any(sums[j] >= min(10, surge) for j in range(max(0, i - 2), i + 1)) for i in range(n)]
+        runs, i = [], 0
+        while i < n:
+            j = i
+            while j < n and inside[j]:
+                j += 1
+            held = [k for k in range(i, j) if weights[k]]
+            if held and max(sum(weights[max(held[0], k - 2) : k + 1]) for k in held) >= surge:
+                runs.append((held[0], held[-1]))
+            i = j + 1
+        assert html_blocks.stretches(weights, surge) == runs
+
+
+def test_surges_decide_on_marked_and_unmarked_pages():
+    """Hand-labelled pages: each piece is (what it is, html); ``A`` pieces make the main text."""
+    words_ = lambda n, w="word": " ".join([w] * n)
+    para = [("A", f"<p>{words_(40, w)}</p>") for w in ("one", "two", "three")]
+    links = [("x", f"<div><a href=x>{words_(3, w)}</a></div>") for w in "klmnop"]
+    pages = {
+        "article": ["<body><article>", ("A", "<h1>Head</h1>"), *para, "</article>", *links, "</body>"],
+        "links at the end of an article": ["<article>", ("A", "<h1>Head</h1>"), *para, *links, "</article>"],
+        "links within": ["<article>", *para, ("A", f"<p>See <a href=x>{words_(9)}</a></p>"), *para, "</article>"],
+        "two parts around adverts": ["<div>", *para, *[("x", "<div class='ad'>Buy this now, it is cheap</div>")] * 6, *para, "</div>"],
+        "has-sidebar": ["<div class='layout has-sidebar'><article>", ("A", "<h1>Head</h1>"), *para, "</article></div>"],
+        "no-sidebar without marks": ["<div class='no-sidebar'>", ("A", "<h1>Head</h1>"), *para, "</div>"],
+        "sidebar wrapper": ["<div class='content-sidebar-wrap'>", ("A", "<h1>Head</h1>"), *para, ("x", "<div class=sidebar>side</div>"), "</div><p>", ("x", "<a href=x>imprint</a>"), "</p>"],
+        "short": [("A", "<h1>Hello</h1>"), ("A", "<p>short text only here.</p>")],
+        "text beside a card": ["<article>", ("A", f"<p>{words_(30)}</p>"), "</article>", *links, ("A", f"<div>{words_(300, 'plain')}</div>")],
+        "note beside an article": ["<article>", *para, "</article>", *links, ("x", "<div>All prices in euro</div>")],
+        "comments": ["<article>", *para, "</article><div class='comments'>", ("x", f"<article><p>{words_(60)}</p></article>"), "</div>"],
+        "only a named container": ["<div class='widget'>", ("A", f"<p>{words_(30)}</p>"), "</div>"],
+        "repeated lines": ["<article>", *para, *para, "</article>"],
+    }
+    decided = 0
+    for name, pieces in pages.items():
+        page = "".join(p if isinstance(p, str) else p[1] for p in pieces)
+        wanted = [" ".join(re.sub("<[^>]*>", "", p[1]).split()) for p in pieces if p[0] == "A" and not isinstance(p, str)]
+        assert html_blocks.main_text(page) == "\n".join(wanted), name
+        lines, around = html_blocks.lines_of(page)
+        boiler = html_blocks.boilerplate(lines, around)
+        decided += sum(not b and not k for b, k in zip(boiler, html_blocks.kept_lines(lines, around)))
+    assert decided >= 25  # lines without any mark of boilerplate that the windows leave out
+
+
+def test_deep_and_long_pages_take_linear_time():
+    import time
+
+    def seconds(n):
+        began = time.process_time()
+        assert html_blocks.main_text("<div class=menu><p>" * n + "<div><ul><li>" * n + "<p>some text here</p>" + "</div>" * n).endswith("some text here")
+        assert html_blocks.main_text("<p>x <a title='y>z</a>" * n) is not None
+        return time.process_time() - began
+
+    seconds(500)
+    assert seconds(16_000) < 16 * max(0.05, seconds(2_000))
+    assert html_blocks.main_text(f"<article>{'<p>same line</p>' * 50_000}</article>").count("\n") == 49_999
 
 
 def test_pipeline_against_its_parts(spark, small):
