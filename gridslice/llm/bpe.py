@@ -24,7 +24,7 @@ from itertools import chain
 from pathlib import Path
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -32,8 +32,8 @@ from pyspark.sql import types as T
 from gridslice.llm.common import per_worker, replace_columns, text_or_empty
 
 MAX_STATES = 200_000
-MAX_PIECES = 250_000
-#: Rows handed on at once, which bounds the ids held by a worker; Spark bounds the bytes of a batch that comes in.
+MAX_PIECES = 125_000
+#: Rows taken out of an Arrow batch and handed on at once, which bounds the texts and ids that a worker holds.
 ROWS = 256
 #: In a state, for no token: a piece begins.
 _START = -1
@@ -317,11 +317,15 @@ def _vocabulary(rank_file: str) -> dict[int, bytes]:
     return per_worker(f"bpe tokens {rank_file}", lambda: {r: t for t, r in read_ranks(rank_file).items()})
 
 
-def _text_of(row, tokens: dict[int, bytes]) -> str:
-    ids = [] if row is None else row.tolist()
+def _text_of(ids: list[int], tokens: dict[int, bytes]) -> str:
     return "".join(decode_stream((ids[i : i + _CHUNK] for i in range(0, len(ids), _CHUNK)), tokens))
 
 
+def _lists(rows: list[np.ndarray]) -> pa.ListArray:
+    ends = np.cumsum([0, *map(len, rows)], dtype=np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(rows) if rows else np.zeros(0, np.int32)))
+
+
 def encode(df: DataFrame, rank_file: str, pattern: str, text: str = "text", out: str = "token_ids") -> DataFrame:
     """Add ``out``, the array<int> of ids of each whole text, without special tokens.
 
@@ -330,12 +334,12 @@ def encode(df: DataFrame, rank_file: str, pattern: str, text: str = "text", out:
     ``out`` gives way.
     """
 
-    @F.pandas_udf(T.ArrayType(T.IntegerType()))
-    def ids_of(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    @F.arrow_udf(T.ArrayType(T.IntegerType()))
+    def ids_of(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         encoder = _encoder(rank_file, pattern)
         for texts in batches:
             for lo in range(0, len(texts), ROWS):
-                yield pd.Series([encoder.encode(t) for t in texts.iloc[lo : lo + ROWS]], dtype=object)
+                yield _lists([encoder.encode(t) for t in texts.slice(lo, ROWS).to_pylist()])
 
     return replace_columns(df, {out: ids_of(text_or_empty(text))})
 
@@ -349,14 +353,15 @@ def round_trip(df: DataFrame, rank_file: str, pattern: str, text: str = "text")
     One Python worker does both, so the vocabulary is held once per task.
     """
 
-    @F.pandas_udf(_ROUND_TRIP)
-    def both(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+    @F.arrow_udf(_ROUND_TRIP)
+    def both(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         encoder = _encoder(rank_file, pattern)
         tokens = encoder.transducer.tokens
         for texts in batches:
             for lo in range(0, len(texts), ROWS):
-                ids = [encoder.encode(t) for t in texts.iloc[lo : lo + ROWS]]
-                yield pd.DataFrame({"token_ids": pd.Series(ids, dtype=object), "decoded": pd.Series([_text_of(row, tokens) for row in ids], dtype=object)})
+                ids = [encoder.encode(t) for t in texts.slice(lo, ROWS).to_pylist()]
+                decoded = pa.array([_text_of(row.tolist(), tokens) for row in ids], pa.string())
+                yield pa.StructArray.from_arrays([_lists(ids), decoded], ["token_ids", "decoded"])
 
     kept = [F.col(f"`{c}`") for c in df.columns if c.lower() not in ("token_ids", "decoded", "_both")]
     return df.withColumn("_both", both(text_or_empty(text))).select(*kept, "_both.*")
@@ -365,11 +370,11 @@ def round_trip(df: DataFrame, rank_file: str, pattern: str, text: str = "text")
 def decode(df: DataFrame, rank_file: str, ids: str = "token_ids", out: str = "decoded") -> DataFrame:
     """Add ``out``, the text of each array of ids; a null array gives an empty text."""
 
-    @F.pandas_udf(T.StringType())
-    def text_of(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    @F.arrow_udf(T.StringType())
+    def text_of(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         tokens = _vocabulary(rank_file)
-        for series in batches:
-            for lo in range(0, len(series), ROWS):
-                yield pd.Series([_text_of(row, tokens) for row in series.iloc[lo : lo + ROWS]], dtype=object)
+        for rows in batches:
+            for lo in range(0, len(rows), ROWS):
+                yield pa.array([_text_of(row or [], tokens) for row in rows.slice(lo, ROWS).to_pylist()], pa.string())
 
     return replace_columns(df, {out: text_of(F.col(f"`{ids}`"))})

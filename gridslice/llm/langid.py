@@ -18,7 +18,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -127,10 +127,17 @@ class Scorer:
         return names, np.where(known, share[np.arange(len(texts)), best], 0.0) if len(texts) else np.zeros(0)
 
 
-@F.pandas_udf(T.ArrayType(T.LongType()))
-def _gram_sets(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+def _slices(batches: Iterator[pa.Array]) -> Iterator[list[str]]:
+    """Texts in small lists, so that few of a batch are held twice."""
     for texts in batches:
-        yield pd.Series([gram_set(t) for t in texts], dtype=object)
+        for lo in range(0, len(texts), _BATCH):
+            yield texts.slice(lo, _BATCH).to_pylist()
+
+
+@F.arrow_udf(T.ArrayType(T.LongType()))
+def _gram_sets(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+    for texts in _slices(batches):
+        yield pa.array([gram_set(t) for t in texts], pa.list_(pa.int64()))
 
 
 def fit(df: DataFrame, may_learn: Column, text: str = "text", lang: str = "lang", doc_id: str = "doc_id", settings: Settings = Settings()) -> Model | None:
@@ -168,11 +175,11 @@ def fit(df: DataFrame, may_learn: Column, text: str = "text", lang: str = "lang"
     model = Model(languages, grams, presence, sharpness=settings.sharpness)
     shared = df.sparkSession.sparkContext.broadcast(model)
 
-    @F.pandas_udf(T.ArrayType(T.FloatType()))
-    def kernels(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    @F.arrow_udf(T.ArrayType(T.FloatType()))
+    def kernels(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         scorer = Scorer(shared.value)
-        for texts in batches:
-            yield pd.Series(list(scorer.kernels(list(texts))), dtype=object)
+        for texts in _slices(batches):
+            yield pa.array(list(scorer.kernels(texts)), pa.list_(pa.float32()))
 
     learned = rows.select("_lang", kernels("_t").alias("k")).collect()
     learned = [r for r in learned if r["_lang"] in languages]
@@ -202,12 +209,12 @@ def predict(df: DataFrame, model: Model | None, text: str = "text") -> DataFrame
     """
     shared = df.sparkSession.sparkContext.broadcast(model)
 
-    @F.pandas_udf(_RESULT)
-    def score(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+    @F.arrow_udf(_RESULT)
+    def score(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         scorer = Scorer(shared.value) if shared.value is not None else None
-        for texts in batches:
-            names, shares = scorer.predict(list(texts)) if scorer else ([UNDETERMINED] * len(texts), np.zeros(len(texts)))
-            yield pd.DataFrame({"lang_pred": pd.Series(names, dtype=object), "score": np.asarray(shares, dtype=np.float64)})
+        for texts in _slices(batches):
+            names, shares = scorer.predict(texts) if scorer else ([UNDETERMINED] * len(texts), np.zeros(len(texts)))
+            yield pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(np.asarray(shares, dtype=np.float64))], ["lang_pred", "score"])
 
     kept = [F.col(f"`{c}`") for c in df.columns if c.lower() not in ("lang_pred", "score", "_found")]
     return df.withColumn("_found", score(text_or_empty(text))).select(*kept, "_found.*")
