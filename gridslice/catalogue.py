@@ -44,11 +44,18 @@ def oracle_sql() -> dict[str, str]:
     return dict(SQL)
 
 
+_STORES: dict[tuple, stores.Store] = {}
+
+
 def stored(spark: SparkSession, sf_dir: str, volume: str, layout=component_layout, **options) -> stores.Store:
-    """A volume written as bricks to the shared folder, ready to be read back."""
+    """A volume written as bricks to the shared folder, once per application and layout."""
     v = VOLUMES[volume]
-    spec = v.spec(spark, sf_dir, **options)
-    return stores.write(v.build(spark, sf_dir), layout(spec), scratch_path(spark, volume), v.measures)
+    made = layout(v.spec(spark, sf_dir, **options))
+    key = (spark.sparkContext.applicationId, sf_dir, repr(made))
+    if key not in _STORES:
+        _STORES[key] = stores.write(v.build(spark, sf_dir), made, scratch_path(spark, volume), v.measures)
+    kept = _STORES[key]
+    return stores.Store(kept.path, kept.layout, kept.measures, spark, kept.types)
 
 
 def _from(volume: str, where: str, drop: tuple[int, ...] = (), n: int | None = None, select: str | None = None) -> str:
@@ -242,19 +249,20 @@ def _placement_sql(layout) -> str:
 
 for _name, _layout in (("component", component_layout(_spec())), ("component_k3", component_layout(_spec(3))), ("zorder", zorder_layout(_spec())), ("lex", lexicographic_layout(_spec()))):
     register(f"brick_placement_{_name}", _placement(_layout), _placement_sql(_layout))
-register("brick_placement_hilbert", _placement(hilbert_layout(_spec())))
+register("brick_placement_hilbert", _placement(hilbert_layout(_spec())), _placement_sql(hilbert_layout(_spec())))
 
 
 def _corner(s: SparkSession, d: str) -> DataFrame:
-    rows = VOLUMES["emb2"].build(s, d)
-    return rows.filter("i0 < 64").select(F.col("i0").alias("x"), F.col("i1").alias("y"))
+    return VOLUMES["emb2"].build(s, d).select(F.col("i0").alias("x"), F.col("i1").alias("y"))
 
 
-_CORNER_SQL = f"SELECT i0 AS x, i1 AS y FROM ({VOLUMES['emb2'].sql}) WHERE i0 < 64"
+_CORNER_SQL = f"SELECT i0 AS x, i1 AS y FROM ({VOLUMES['emb2'].sql})"
 _XY = ["x", "y"]
-register("morton_code", lambda s, d: _corner(s, d).withColumn("code", curves.morton(_XY, 6)), f"SELECT x, y, {oracles.morton(['x', 'y'], 6)} AS code FROM ({_CORNER_SQL})")
-register("lex_code", lambda s, d: _corner(s, d).withColumn("code", curves.lexicographic(_XY, (1, 0), (64, 64))), f"SELECT x, y, CAST(y * 64 + x AS BIGINT) AS code FROM ({_CORNER_SQL})")
-register("hilbert_code", lambda s, d: _corner(s, d).withColumn("code", curves.hilbert(_XY, 6)))
+#: Bits of a vector's number in the two-dimensional codes: up to two million vectors.
+_XY_BITS = 21
+register("morton_code", lambda s, d: _corner(s, d).withColumn("code", curves.morton(_XY, _XY_BITS)), f"SELECT x, y, {oracles.morton(['x', 'y'], _XY_BITS)} AS code FROM ({_CORNER_SQL})")
+register("lex_code", lambda s, d: _corner(s, d).withColumn("code", curves.lexicographic(_XY, (1, 0), (1 << _XY_BITS, 64))), f"SELECT x, y, CAST(y * {1 << _XY_BITS} + x AS BIGINT) AS code FROM ({_CORNER_SQL})")
+register("hilbert_code", lambda s, d: _corner(s, d).withColumn("code", curves.hilbert(_XY, _XY_BITS)), oracles.hilbert(_CORNER_SQL, _XY, _XY_BITS, "code"))
 
 _CUBE = cube(64)
 _SIDES = {"component": component_layout(_CUBE), "zorder": zorder_layout(_CUBE), "lexicographic": lexicographic_layout(_CUBE)}
@@ -280,7 +288,7 @@ def _hilbert_indices(s: SparkSession, d: str) -> DataFrame:
     return metrics.io(_traces([hilbert_layout(_CUBE)])(s))
 
 
-register("io_indices_hilbert", _hilbert_indices)
+register("io_indices_hilbert", _hilbert_indices, oracles.io(_traces_sql([hilbert_layout(_CUBE)])))
 _V0 = paper_shape()
 _V0_LAYOUTS = [component_layout(_V0), zorder_layout(_V0)]
 register("io_indices_paper_shape", lambda s, d: metrics.model_time(metrics.io(_traces(_V0_LAYOUTS, [512])(s))), f"SELECT *, CAST(bytes AS DOUBLE) / 50e6::DOUBLE + runs * 0.4e-3::DOUBLE AS t_model FROM ({oracles.io(_traces_sql(_V0_LAYOUTS, [512]))})")

@@ -60,6 +60,58 @@ def morton_rank(cols: Sequence[Column], extents: Sequence[int]) -> Column:
     return total
 
 
+# The same orders as SQL text over named columns: a long expression is handed to Spark at once.
+
+
+def morton_text(cols: Sequence[str], bits: int) -> str:
+    n = len(cols)
+    if n * bits > 63:
+        raise ValueError("a Morton code has 63 bits at most")
+    return "(" + " | ".join(f"shiftleft(shiftright(cast({c} as bigint), {b}) & 1L, {b * n + n - 1 - j})" for b in range(bits) for j, c in enumerate(cols)) + ")"
+
+
+def morton_rank_text(cols: Sequence[str], extents: Sequence[int]) -> str:
+    """As ``morton_rank``; bits that no brick has and factors that no border cuts are left out."""
+    bits = bits_for(extents)
+    if all(m == 1 << bits for m in extents):
+        return morton_text(cols, bits)
+
+    def stretch(i: int, free: int, fixed: int) -> tuple[int, str | None]:
+        """Bricks of axis i that share the bits from ``fixed`` on and have ``free`` low ones open."""
+        if extents[i] % (1 << fixed) == 0:
+            return 1 << free, None
+        return 1, f"least({1 << free}L, {extents[i]}L - shiftleft(shiftright(cast({cols[i]} as bigint), {fixed}), {fixed}))"
+
+    terms = []
+    for b in range(bits - 1, -1, -1):
+        for j, c in enumerate(cols):
+            if extents[j] <= 1 << b:
+                continue
+            factors = [stretch(i, b, b) if i < j else stretch(i, b, b + 1) if i == j else stretch(i, b + 1, b + 1) for i in range(len(cols))]
+            constant = 1
+            for f, _ in factors:
+                constant *= f
+            product = " * ".join([f"{constant}L", *[t for _, t in factors if t]])
+            terms.append(f"if((shiftright({c}, {b}) & 1) = 1, {product}, 0L)")
+    return "(" + (" + ".join(terms) or "0L") + ")"
+
+
+def lexicographic_text(cols: Sequence[str], priority: Sequence[int], extents: Sequence[int]) -> str:
+    out = "0L"
+    for j in priority:
+        out = f"({out} * {int(extents[j])}L + {cols[j]})" if out != "0L" else f"cast({cols[j]} as bigint)"
+    return out
+
+
+def lexicographic_inverse_text(place: str, priority: Sequence[int], extents: Sequence[int]) -> list[str]:
+    out: dict[int, str] = {}
+    step = 1
+    for j in reversed(priority):
+        out[j] = f"cast(({place} div {step}L) % {int(extents[j])}L as int)"
+        step *= int(extents[j])
+    return [out[j] for j in range(len(extents))]
+
+
 def lexicographic(cols: Sequence[Column], priority: Sequence[int], extents: Sequence[int]) -> Column:
     """Row-major place with ``priority[0]`` outermost."""
     cols = _columns(cols)

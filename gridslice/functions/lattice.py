@@ -96,3 +96,26 @@ def local_below(limit: int, kind: str, k: int) -> int:
     """How many coordinates of a kind lie below ``limit``; the local extent if it is the extent."""
     zero = -(-limit // k)
     return limit if kind == "whole" else zero if kind == "zero" else limit - zero
+
+
+# As SQL text over named columns.
+
+
+def code_text(coordinates: Sequence[str], k: int) -> str:
+    n = len(coordinates)
+    return "(" + " + ".join(f"if({c} % {k} <> 0, {1 << (n - 1 - j)}, 0)" for j, c in enumerate(coordinates)) + ")"
+
+
+def to_local_text(x: str, kind: str, k: int) -> str:
+    if kind == "whole":
+        return f"cast({x} as int)"
+    quotient = f"shiftright({x}, {k.bit_length() - 1})" if k & (k - 1) == 0 else f"({x} div {k})"
+    return f"cast({quotient} as int)" if kind == "zero" or k == 2 else f"cast({quotient} * {k - 1} + {x} % {k} - 1 as int)"
+
+
+def to_global_text(y: str, kind: str, k: int) -> str:
+    if kind == "whole":
+        return f"cast({y} as int)"
+    if kind == "zero" or k == 2:
+        return f"cast({y} * {k}{'' if kind == 'zero' else ' + 1'} as int)"
+    return f"cast(({y} div {k - 1}) * {k} + {y} % {k - 1} + 1 as int)"

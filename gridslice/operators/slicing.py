@@ -13,11 +13,11 @@ from gridslice.operators.store import Store
 
 def read_box(store: Store, box: dict[int, tuple[int, int]], resolution: str = "full", axis: int | None = None) -> DataFrame:
     """Voxels with lo <= coordinate <= hi on every axis of ``box``, with all coordinates."""
-    parts = store.layout.for_box(box, resolution, axis)
+    parts, rows = store.layout.for_box(box, resolution, axis), stores.bricks(store)
     if not parts:
         some = next(p for p in store.layout.parts if not p.empty)
-        return stores.read_part(store, some, {}).filter(F.lit(False))
-    return reduce(DataFrame.unionByName, [stores.read_part(store, p, box) for p in parts])
+        return stores.read_part(store, some, {}, rows).filter(F.lit(False))
+    return reduce(DataFrame.unionByName, [stores.read_part(store, p, box, rows) for p in parts])
 
 
 def slice(store: Store, axis: int, alpha: int, resolution: str = "full", roi: dict[int, tuple[int, int]] | None = None, off_stride: str = "error") -> DataFrame:  # noqa: A001

@@ -9,9 +9,9 @@ from __future__ import annotations
 
 import json
 from dataclasses import dataclass
-from functools import reduce
+from math import prod
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridslice.functions import lattice
@@ -24,6 +24,14 @@ class Store:
     layout: Layout
     measures: tuple[str, ...]
     spark: SparkSession
+    types: tuple[str, ...] = ()  # of the measures, as SQL; without them the files are asked
+
+    @property
+    def schema(self) -> str | None:
+        if not self.types:
+            return None
+        cell = ", ".join(["off: int", *[f"{m}: {t}" for m, t in zip(self.measures, self.types)]])
+        return ", ".join(["brick_ord bigint", *[f"b{j} int" for j in range(self.layout.spec.n)], "klass string", f"cells array<struct<{cell}>>", "n_points int", "component int"])
 
 
 def place(voxels: DataFrame, layout: Layout) -> DataFrame:
@@ -32,49 +40,47 @@ def place(voxels: DataFrame, layout: Layout) -> DataFrame:
     Every voxel lands in one part, or in every copy of a replicated layout.
     """
     spec = layout.spec
-    coordinates = [F.col(f"i{j}") for j in range(spec.n)]
+    coordinates = [f"i{j}" for j in range(spec.n)]
     names = [f"b{j}" for j in range(spec.n)]
     by_code = len(layout.parts) > 1 and layout.copies is None
     if by_code:
-        rows = voxels.withColumn("component", lattice.code(coordinates, spec.k))
+        rows = voxels.withColumn("component", F.expr(lattice.code_text(coordinates, spec.k)))
     elif layout.copies is not None:
         rows = voxels.withColumn("component", F.explode(F.array(*[F.lit(p.component) for p in layout.parts])))
     else:
         rows = voxels.withColumn("component", F.lit(layout.parts[0].component))
         if layout.parts[0].kinds[0] == "zero":  # a sub-lattice keeps its own voxels only
-            rows = rows.filter(lattice.code(coordinates, spec.k) == 0)
+            rows = rows.filter(f"{lattice.code_text(coordinates, spec.k)} = 0")
     by_kind = len({p.kinds for p in layout.parts}) > 1
-    local = [_local(x, spec.k) if by_kind else lattice.to_local(x, layout.parts[0].kinds[0], spec.k) for x in coordinates]
-    rows = rows.withColumns({f"l{j}": y for j, y in enumerate(local)})
-    local = [F.col(f"l{j}") for j in range(spec.n)]
+    kind = layout.parts[0].kinds[0]
+    local = [f"l{j}" for j in range(spec.n)]
+    rows = rows.withColumns({y: F.expr(_local(f"i{j}", spec.k) if by_kind else lattice.to_local_text(f"i{j}", kind, spec.k)) for j, y in enumerate(local)})
     parts = [p for p in layout.parts if not p.empty]
-    bricks = {name: _by_part(parts, lambda p, j=j: p.brick_of(local)[j]) for j, name in enumerate(names)}
-    rows = rows.withColumns({**bricks, "off": _by_part(parts, lambda p: p.offset_of(local)), "klass": _by_part(parts, lambda p: F.lit(p.klass))})
-    brick = [F.col(b) for b in names]
+    bricks = [p.brick_of(local) for p in parts]
+    made = {name: _by_part(parts, [b[j] for b in bricks]) for j, name in enumerate(names)}
+    made |= {"off": _by_part(parts, [p.offset_of(local) for p in parts]), "klass": _by_part(parts, [f"'{p.klass}'" for p in parts])}
+    rows = rows.withColumns({name: F.expr(text) for name, text in made.items()})
     if any(p.order == "hilbert" for p in parts):
-        rows = rows.withColumn("brick_ord", parts[0].ordinal(brick))
+        rows = rows.withColumn("brick_ord", parts[0].ordinal(names))
     else:
-        rows = rows.withColumn("brick_ord", _by_part(parts, lambda p: p.ordinal(brick)).cast("long"))
-    return rows.drop(*[f"l{j}" for j in range(spec.n)])
+        rows = rows.withColumn("brick_ord", F.expr(_by_part(parts, [p.ordinal_text(names) for p in parts])).cast("long"))
+    return rows.drop(*local)
 
 
-def _local(x: Column, k: int) -> Column:
-    return F.when(x % k == 0, lattice.to_local(x, "zero", k)).otherwise(lattice.to_local(x, "one", k))
+def _local(x: str, k: int) -> str:
+    zero, one = lattice.to_local_text(x, "zero", k), lattice.to_local_text(x, "one", k)
+    return zero if zero == one else f"if({x} % {k} = 0, {zero}, {one})"
 
 
-def _by_part(parts: list[Part], make) -> Column:
-    """A column that depends on the part; parts with equal expressions share a branch."""
-    if len(parts) == 1:
-        return make(parts[0])
-    groups: dict[str, tuple[Column, list[int]]] = {}
-    for p in parts:
-        c = make(p)
-        groups.setdefault(str(c), (c, []))[1].append(p.component)
-    ordered = sorted(groups.values(), key=lambda g: len(g[1]))
-    out = ordered[-1][0]
-    for c, members in ordered[:-1]:
-        out = F.when(F.col("component").isin(members), c).otherwise(out)
-    return out
+def _by_part(parts: list[Part], texts: list[str]) -> str:
+    """An expression that depends on the part; parts with equal ones share a branch."""
+    groups: dict[str, list[int]] = {}
+    for p, text in zip(parts, texts):
+        groups.setdefault(text, []).append(p.component)
+    *others, (most, _) = sorted(groups.items(), key=lambda g: len(g[1]))
+    if not others:
+        return most
+    return "case " + " ".join(f"when component in ({', '.join(map(str, members))}) then {text}" for text, members in others) + f" else {most} end"
 
 
 def pack(placed: DataFrame, n: int, measures: tuple[str, ...], partitions: int | None = None) -> DataFrame:
@@ -94,7 +100,7 @@ def write(voxels: DataFrame, layout: Layout, path: str, measures: tuple[str, ...
     spark = voxels.sparkSession
     packed = pack(place(voxels, layout), layout.spec.n, measures, partitions)
     packed.write.mode(mode).partitionBy("component").option("parquet.block.size", str(8 << 20)).parquet(path)
-    return Store(path, layout, tuple(measures), spark)
+    return Store(path, layout, tuple(measures), spark, tuple(voxels.schema[m].dataType.simpleString() for m in measures))
 
 
 def manifest(store: Store) -> DataFrame:
@@ -107,7 +113,9 @@ def manifest(store: Store) -> DataFrame:
 
 
 def bricks(store: Store) -> DataFrame:
-    return store.spark.read.parquet(store.path)
+    """The bricks as rows; with the types known, no file is opened for its schema."""
+    reader = store.spark.read if store.schema is None else store.spark.read.schema(store.schema)
+    return reader.parquet(store.path)
 
 
 def describe(layout: Layout) -> str:
@@ -124,29 +132,25 @@ def replication(store: Store) -> DataFrame:
     return sums.withColumn("factor", F.col("stored") / F.col("voxels"))
 
 
-def read_part(store: Store, part: Part, box: dict[int, tuple[int, int]]) -> DataFrame:
-    """Voxels of one part inside a box: a pruned scan, a cut of each brick, and a decode."""
+def read_part(store: Store, part: Part, box: dict[int, tuple[int, int]], rows: DataFrame | None = None) -> DataFrame:
+    """Voxels of one part inside a box: a pruned scan, a cut of each brick, and a decode.
+
+    ``rows`` are the bricks of the store, if they have been opened already.
+    """
     n = part.n
-    rows = bricks(store).filter(F.col("component") == part.component)
+    tests = [f"component = {part.component}"]
     inside: dict[int, tuple[int, int]] = {}
     for axis, (lo, hi) in box.items():
         a, b = part.local_range(axis, lo, hi)
         inside[axis] = (a, b)
         first, last = part.brick_range(axis, a, b)
-        rows = rows.filter(F.col(f"b{axis}") == first) if first == last else rows.filter(F.col(f"b{axis}").between(first, last))
+        tests.append(f"b{axis} = {first}" if first == last else f"b{axis} between {first} and {last}")
         if a == b and part.order == "lex" and part.priority[0] == axis:
-            plane = 1
-            for j in range(n):
-                plane *= part.bricks[j] if j != axis else 1
-            rows = rows.filter(F.col("brick_ord").between(first * plane, (first + 1) * plane - 1))
-    brick = [F.col(f"b{j}") for j in range(n)]
-
-    def within(cell: Column) -> Column:
-        local = part.local_at(brick, cell["off"])
-        return reduce(lambda x, y: x & y, [local[j].between(*inside[j]) for j in inside])
-
+            plane = prod(part.bricks[j] for j in range(n) if j != axis)
+            tests.append(f"brick_ord between {first * plane} and {(first + 1) * plane - 1}")
+    brick = [f"b{j}" for j in range(n)]
+    held = part.local_at(brick, "c.off")
     whole = all(part.chunk_owner == j or (part.chunk_owner is None and part.edges[j] == 1) for j in inside)
-    cells = F.col("cells") if whole or not inside else F.filter("cells", within)
-    opened = rows.select(*brick, F.explode(cells).alias("c"))
-    coordinates = part.globals_at(part.local_at(brick, F.col("c.off")))
-    return opened.select(*[c.alias(f"i{j}") for j, c in enumerate(coordinates)], *[F.col(f"c.{m}").alias(m) for m in store.measures])
+    cells = "cells" if whole or not inside else f"filter(cells, c -> {' and '.join(f'{held[j]} between {lo} and {hi}' for j, (lo, hi) in inside.items())})"
+    found = (bricks(store) if rows is None else rows).filter(" and ".join(tests)).selectExpr(*brick, f"explode({cells}) as c")
+    return found.selectExpr(*[f"{x} as i{j}" for j, x in enumerate(part.globals_at(held))], *[f"c.{m} as {m}" for m in store.measures])

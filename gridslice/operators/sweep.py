@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from gridslice.functions import lattice
 from gridslice.plans import planner
 from gridslice.plans.layout import Layout
 
@@ -18,6 +19,26 @@ def trace(spark: SparkSession, layout: Layout, axis: int, step: int | None = Non
     return planner.bricks(spark, layout, axis, queries(layout, axis, step), resolution)
 
 
+def costs(spark: SparkSession, layout: Layout, axis: int, resolution: str = "full") -> DataFrame:
+    """Cold and warm cost of each query of a sweep over multiples of the stride.
+
+    ``bricks``, ``runs`` and ``read`` (voxels) are what a query needs; ``new_*`` what it has to
+    fetch with the query before it in the cache: the layers that one did not cut.
+    """
+    spec, found = layout.spec, []
+    for p in layout.for_box({axis: (0, spec.extents[axis] - 1)}, resolution, axis):
+        if p.kinds[axis] != "one":
+            edge = 1 if p.chunk_owner == axis else p.edges[axis]
+            found.append(f"struct({p.component} as component, cast({lattice.to_local_text('alpha', p.kinds[axis], spec.k)} div {edge} as int) as layer)")
+    asked = spark.range(len(queries(layout, axis))).selectExpr("cast(id as int) as q_no", f"cast(id * {spec.k} as int) as alpha")
+    asked = asked.selectExpr("q_no", "alpha", f"inline(array({', '.join(found)}))")
+    before = F.lag("layer").over(Window.partitionBy("component").orderBy("q_no"))
+    asked = asked.withColumn("fresh", before.isNull() | (before != F.col("layer")))
+    both = asked.join(planner.layers(spark, layout, axis, resolution), ["component", "layer"])
+    sums = [F.sum(x).alias(x) for x in ("needed", "bricks", "runs", "read")] + [F.sum(F.when(F.col("fresh"), F.col(x)).otherwise(0)).alias(f"new_{x}") for x in ("bricks", "runs", "read")]
+    return both.groupBy("layout", "axis", "q_no", "alpha").agg(*sums)
+
+
 def fetched(trace: DataFrame, capacity: int = 1) -> DataFrame:
     """Trace rows whose brick no query of the last ``capacity`` ones had: what a warm sweep reads."""
     order = Window.partitionBy("layout", "axis", "component", "brick_ord").orderBy("q_no")

@@ -10,15 +10,15 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from gridslice import oracles
-from gridslice.catalogue import _ALPHAS, _CUBE, _I, _SIDES, _V0_LAYOUTS, _XY, _corner, _CORNER_SQL, _from, _traces, _traces_sql, register, stored
+from gridslice.catalogue import _ALPHAS, _CUBE, _I, _SIDES, _V0_LAYOUTS, _XY, _XY_BITS, _corner, _CORNER_SQL, _from, _traces, _traces_sql, register, stored
 from gridslice.functions import curves, lattice
 from gridslice.operators import metrics, render, slicing, sweep
 from gridslice.operators import store as stores
 from gridslice.plans import planner
-from gridslice.plans.layout import component_layout, lexicographic_layout, replicated_layout, zorder_layout
+from gridslice.plans.layout import component_layout, hilbert_layout, lexicographic_layout, replicated_layout, zorder_layout
 from gridslice.session import scratch_path
 from gridslice.sources import datasource, sqlapi
-from gridslice.sources.volumes import VOLUMES, cents, cube, dictionary, table
+from gridslice.sources.volumes import VOLUMES, cents, cube, dictionary, paper_shape, table
 from gridslice.streaming import feed
 
 V = VOLUMES
@@ -33,20 +33,20 @@ def vol(name: str):
 
 
 def _written_as(fmt: str):
-    """The whole volume written in a format; a slab of it read back."""
+    """The whole volume written in a format and read back."""
 
     def run(s: SparkSession, d: str) -> DataFrame:
         rows = V["line3"].build(s, d)
         path = scratch_path(s, fmt)
         options = {"header": "true"} if fmt == "csv" else {}
         rows.write.format(fmt).options(**options).save(path)
-        return s.read.format(fmt).schema(rows.schema).options(**options).load(path).filter("i0 < 8")
+        return s.read.format(fmt).schema(rows.schema).options(**options).load(path)
 
     return run
 
 
 for _fmt in ("parquet", "csv", "json", "orc"):
-    register(f"scan_{_fmt}", _written_as(_fmt), _from("line3", "i0 < 8", n=3))
+    register(f"scan_{_fmt}", _written_as(_fmt), _from("line3", "true", n=3))
 
 
 def _text_scan(s: SparkSession, d: str) -> DataFrame:
@@ -54,10 +54,10 @@ def _text_scan(s: SparkSession, d: str) -> DataFrame:
     path = scratch_path(s, "text")
     rows.select(F.concat_ws(" ", *rows.columns)).write.text(path)
     parts = F.split("value", " ")
-    return s.read.text(path).select(*[F.get(parts, j).cast(f.dataType).alias(f.name) for j, f in enumerate(rows.schema.fields)]).filter("i0 < 8")
+    return s.read.text(path).select(*[F.get(parts, j).cast(f.dataType).alias(f.name) for j, f in enumerate(rows.schema.fields)])
 
 
-register("scan_text", _text_scan, _from("line3", "i0 < 8", n=3))
+register("scan_text", _text_scan, _from("line3", "true", n=3))
 register(
     "scan_procedural",
     lambda s, d: s.range(8 * 8 * 8).select(*[c.alias(f"i{j}") for j, c in enumerate(curves.lexicographic_inverse(F.col("id"), (0, 1, 2), (8, 8, 8)))], (F.col("id") % 251).cast("int").alias("v")),
@@ -73,18 +73,20 @@ register("scan_datasource", _source_scan, _from("line3", "i1 = 4", (1,), 3))
 
 
 def _raw_scan(s: SparkSession, d: str) -> DataFrame:
-    """A raw byte volume read through ``binaryFile`` and unpacked by position."""
-    path = scratch_path(s, "raw")
-    pages = V["bench2"].build(s, d).filter("i0 < 16 and v between 2 and 127")
-    width = 64
-    rows = render.to_matrix(pages, "i0", "i1", "v", width, 1)
-    rows.coalesce(1).sortWithinPartitions("i0").select(F.array_join(F.transform("values", lambda v: F.char(v.cast("int"))), "").alias("value")).write.text(path, lineSep="\x01")
-    raw = s.read.format("binaryFile").load(path + "/*.txt").select(F.posexplode(F.split(F.decode("content", "US-ASCII"), "")).alias("p", "c"))
-    row, column = F.floor(F.col("p") / (width + 1)).cast("int"), (F.col("p") % (width + 1)).cast("int")
-    return raw.select(row.alias("i0"), column.alias("i1"), F.ascii("c").cast("int").alias("v")).filter((F.col("i1") < width) & (F.col("v") > 1))
+    """A raw volume of three bytes a voxel, row by row, read through ``binaryFile`` and unpacked by position."""
+    path, size = scratch_path(s, "raw"), 3
+    volume = V["bench2"]
+    width = volume.extents(s, d)[1]
+    rows = render.to_matrix(volume.build(s, d), "i0", "i1", "v", width, 0)
+    digits = F.array_join(F.transform("values", lambda v: F.lpad(F.hex(v.cast("long")), 2 * size, "0")), "")
+    rows.select("i0", F.unhex(digits).cast("string").alias("value")).write.partitionBy("i0").text(path, lineSep="\n")
+    raw = s.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).filter("length > 0")
+    lines = raw.select(F.regexp_extract("path", "i0=([0-9]+)", 1).cast("int").alias("i0"), F.hex("content").alias("h"))
+    cells = lines.select("i0", F.explode(F.transform(F.sequence(F.lit(0), F.lit(width - 1)), lambda p: F.struct(p.alias("i1"), F.conv(F.substr("h", p * (2 * size) + 1, F.lit(2 * size)), 16, 10).cast("int").alias("v")))).alias("c"))
+    return cells.select("i0", "c.i1", "c.v").filter("v > 0")
 
 
-register("scan_binary", _raw_scan, f"SELECT i0, i1, v FROM ({V['bench2'].sql}) WHERE i0 < 16 AND v BETWEEN 2 AND 127")
+register("scan_binary", _raw_scan, f"SELECT i0, i1, v FROM ({V['bench2'].sql})")
 
 
 def _manifest(s: SparkSession, d: str) -> DataFrame:
@@ -110,7 +112,13 @@ def _sink_table(s: SparkSession, d: str) -> DataFrame:
 
 
 register("sink_view", _sink_table, f"SELECT component, brick_ord, CAST(n_points AS INT) AS n_points FROM ({_bricks_sql()})")
-register("sink_pgm", lambda s, d: render.to_pgm(render.to_matrix(V["line3"].build(s, d).filter("i0 = 10"), "i1", "i2", "n", 9), "i1"))
+register(
+    "sink_pgm",
+    lambda s, d: render.to_pgm(render.to_matrix(V["line3"].build(s, d).filter("i0 = 10"), "i1", "i2", "n", 9), "i1"),
+    f"WITH v AS (SELECT i1, i2, n FROM ({LINE}) WHERE i0 = 10), g AS (SELECT a AS i1, b AS i2 FROM (SELECT DISTINCT i1 AS a FROM v), (SELECT unnest(range(9)) AS b)), "
+    "r AS (SELECT i1, string_agg(CAST(least(coalesce(n, 0), 255) AS VARCHAR), ' ' ORDER BY i2) AS line FROM g LEFT JOIN v USING (i1, i2) GROUP BY i1) "
+    "SELECT 'P2' || chr(10) || '9 ' || count(*) || chr(10) || '255' || chr(10) || string_agg(line, chr(10) ORDER BY i1) || chr(10) AS pgm FROM r",
+)
 
 # Projections and filters ----------------------------------------------------------------
 
@@ -240,7 +248,11 @@ register("agg_gsets", lambda s, d: V["line3"].build(s, d).groupingSets([["i0"],
 register("agg_mip", lambda s, d: V["line3"].build(s, d).groupBy("i1", "i2").agg(F.max("n").alias("n_max"), F.round(F.avg("n"), 9).alias("n_mean")), f"SELECT i1, i2, max(n) AS n_max, round(avg(n), 9) AS n_mean FROM ({LINE}) GROUP BY i1, i2")
 register("agg_hist", lambda s, d: V["text4"].build(s, d).groupBy((F.floor(F.col("v") / 16)).cast("int").alias("bin")).agg(F.count("*").alias("n")), f"SELECT CAST(v // 16 AS INT) AS bin, count(*) AS n FROM ({V['text4'].sql}) GROUP BY 1")
 register("agg_distinct", lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_suppkey").alias("suppliers")), "SELECT l_returnflag, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1")
-register("agg_distinct_approx", lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_orderkey").alias("orders")))
+register(
+    "agg_distinct_approx",
+    lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg((F.abs(F.approx_count_distinct("l_orderkey", 0.02) - F.countDistinct("l_orderkey")) <= 0.08 * F.countDistinct("l_orderkey")).alias("within_four_deviations")),
+    "SELECT l_returnflag, true AS within_four_deviations FROM lineitem GROUP BY 1",
+)
 register("agg_percentile", lambda s, d: V["line3"].build(s, d).groupBy("i2").agg(F.percentile("n", 0.5).alias("median")), f"SELECT i2, CAST(quantile_cont(n, 0.5) AS DOUBLE) AS median FROM ({LINE}) GROUP BY i2")
 register(
     "agg_pivot",
@@ -301,7 +313,7 @@ register(
 )
 register("math_morton", lambda s, d: V["line3"].build(s, d).select(*_I, curves.morton(_I, 6).alias("code")), f"SELECT i0, i1, i2, {oracles.morton(['i0', 'i1', 'i2'], 6)} AS code FROM ({LINE})")
 register("math_lex", lambda s, d: V["line3"].build(s, d).select(*_I, curves.lexicographic(_I, (1, 2, 0), (50, 11, 9)).alias("code")), f"SELECT i0, i1, i2, CAST((i1 * 9 + i2) * 50 + i0 AS BIGINT) AS code FROM ({LINE})")
-register("math_hilbert", lambda s, d: V["line3"].build(s, d).select(*_I, curves.hilbert(_I, 6).alias("code")))
+register("math_hilbert", lambda s, d: V["line3"].build(s, d).select(*_I, curves.hilbert(_I, 6).alias("code")), oracles.hilbert(f"SELECT i0, i1, i2 FROM ({LINE})", _I, 6, "code"))
 register("math_code", lambda s, d: V["evt4"].build(s, d).select("i0", "i1", "i2", "i3", lattice.code(["i0", "i1", "i2", "i3"], 3).alias("component")), f"SELECT i0, i1, i2, i3, {oracles.code(['i0', 'i1', 'i2', 'i3'], 3)} AS component FROM ({EVENT})")
 
 
@@ -345,7 +357,13 @@ def _udf_pack(s: SparkSession, d: str) -> DataFrame:
     return dense.select("b0", "b1", "b2", F.hex("page").alias("page"))
 
 
-register("udf_pack", _udf_pack)
+register(
+    "udf_pack",
+    _udf_pack,
+    f"WITH v AS (SELECT CAST(i0 // 4 AS INT) AS b0, CAST(i1 // 4 AS INT) AS b1, CAST(i2 // 4 AS INT) AS b2, (i0 % 4) * 16 + (i1 % 4) * 4 + i2 % 4 AS o, least(v, 255) AS v FROM ({V['page3'].sql})), "
+    "g AS (SELECT b0, b1, b2, o FROM (SELECT DISTINCT b0, b1, b2 FROM v), (SELECT unnest(range(64)) AS o)) "
+    "SELECT b0, b1, b2, string_agg(printf('%02X', CAST(coalesce(v, 0) AS INT)), '' ORDER BY o) AS page FROM g LEFT JOIN v USING (b0, b1, b2, o) GROUP BY b0, b1, b2",
+)
 
 
 def _udaf_brick(s: SparkSession, d: str) -> DataFrame:
@@ -449,7 +467,7 @@ register("stream_late", _late, "SELECT count(*) AS kept FROM events")
 # Published workloads --------------------------------------------------------------------
 
 _PLANE = cube(64, 2, edge=4)
-_FLAT = [zorder_layout(_PLANE), lexicographic_layout(_PLANE, (1, 0)), component_layout(_PLANE)]
+_FLAT = [zorder_layout(_PLANE), hilbert_layout(_PLANE), lexicographic_layout(_PLANE, (1, 0)), component_layout(_PLANE)]
 _UNIT = [zorder_layout(_PLANE.with_edge(1)), lexicographic_layout(_PLANE.with_edge(1), (1, 0))]
 register("w1_runs_2d", lambda s, d: metrics.io(_traces(_FLAT, [32], (0, 1))(s)), oracles.io(_traces_sql(_FLAT, [32], (0, 1))))
 register("w1_runs_2d_unbricked", lambda s, d: metrics.io(_traces(_UNIT, [32], (0, 1))(s)), oracles.io(_traces_sql(_UNIT, [32], (0, 1))))
@@ -546,6 +564,7 @@ for _name, _tag, _cases in (
     ("w15_edge", "edge", [(e, x(cube(64, edge=e))) for e in (4, 8) for x in (component_layout, zorder_layout)]),
     ("w17_scaling", "size", [(n, x(cube(n))) for n in (32 + 32, 128) for x in (component_layout, zorder_layout)]),
     ("w7_strides", "k", [(k, component_layout(cube(96, k=k))) for k in (2, 4, 8)]),
+    ("w7_strides_k3", "k", [(k, component_layout(cube(66, k=k))) for k in (2, 3, 6)]),
 ):
     register(_name, _tagged(_cases, _tag), _tagged_sql(_cases, _tag))
 register("w16_timestep", lambda s, d: slicing.slice(stored(s, d, "evt4"), 0, 20), _from("evt4", "i0 = 20", (0,), 4))
@@ -575,5 +594,144 @@ def _verify(s: SparkSession, d: str) -> DataFrame:
 
 
 register("verify_slice", _verify, f"SELECT i0, i2, n, s, 'slice' AS side FROM ({LINE}) WHERE false")
-register("lru_sweep", lambda s, d: sweep.lru(sweep.trace(s, _SIDES["zorder"], 0), 256))
-register("corner_code_pairs", lambda s, d: _corner(s, d).select(*_XY, curves.morton(_XY, 6).alias("morton"), curves.lexicographic(_XY, (0, 1), (64, 64)).alias("lex")), f"SELECT x, y, {oracles.morton(['x', 'y'], 6)} AS morton, CAST(x * 64 + y AS BIGINT) AS lex FROM ({_CORNER_SQL})")
+_ZSWEEP = oracles.trace(_SIDES["zorder"], 0, list(range(0, 64, 2)))
+register(
+    "lru_sweep",
+    lambda s, d: sweep.lru(sweep.trace(s, _SIDES["zorder"], 0), 256),
+    f"WITH t AS ({_ZSWEEP}), u AS (SELECT layout, axis, q_no, (SELECT count(*) FROM t AS x WHERE x.q_no > p.last_q AND x.q_no <= p.q_no) AS apart FROM (SELECT layout, axis, q_no, lag(q_no) OVER (PARTITION BY component, brick_ord ORDER BY q_no) AS last_q FROM t) AS p) "
+    "SELECT layout, axis, q_no, count(*) FILTER (WHERE apart <= 256 AND apart > 0) AS hits, count(*) FILTER (WHERE NOT (apart <= 256 AND apart > 0)) AS misses FROM u GROUP BY layout, axis, q_no",
+)
+register("corner_code_pairs", lambda s, d: _corner(s, d).select(*_XY, curves.morton(_XY, _XY_BITS).alias("morton"), curves.lexicographic(_XY, (0, 1), (1 << _XY_BITS, 64)).alias("lex")), f"SELECT x, y, {oracles.morton(['x', 'y'], _XY_BITS)} AS morton, CAST(x * 64 + y AS BIGINT) AS lex FROM ({_CORNER_SQL})")
+
+
+# Whole sweeps on the published shape, by layers of bricks ---------------------------------
+
+_SHAPES = {e: {"component": component_layout(paper_shape(e)), "zorder": zorder_layout(paper_shape(e))} for e in (8, 16)}
+_HALVES = [_SHAPES[8]["component"], zorder_layout(paper_shape(), "common")]
+
+
+def _costs(layouts, axes=(0, 1, 2), resolution: str = "full"):
+    return lambda s, d: reduce(DataFrame.unionByName, [sweep.costs(s, x, a, resolution if len(x.parts) > 1 else "full") for x in layouts for a in axes])
+
+
+def _costs_sql(layouts, axes=(0, 1, 2), resolution: str = "full") -> str:
+    return " UNION ALL ".join(oracles.sweep(x, a, resolution if len(x.parts) > 1 else "full") for x in layouts for a in axes)
+
+
+def _gain_columns(seek: str = "0.0004") -> dict[str, str]:
+    cold, warm = f"(read / 5e7 + runs * {seek})", f"(new_read / 5e7 + new_runs * {seek})"
+    return {"cold": cold, "warm": warm}
+
+
+def _gain_sql(rows: str, ours: str, theirs: str) -> str:
+    """Per axis: ratio of modelled seconds over the sweep, cold and warm, and of the most voxels held."""
+    t = _gain_columns()
+    sums = ", ".join(f"sum({x}) AS {n}" for n, x in t.items())
+    totals = f"SELECT layout, axis, {sums}, max(read) AS held FROM rows GROUP BY layout, axis"
+    return (
+        f"WITH rows AS ({rows}), totals AS ({totals}) SELECT a.axis, round(b.cold / a.cold, 4) AS cold_speedup, round(b.warm / a.warm, 4) AS warm_speedup, round(CAST(a.held AS DOUBLE) / b.held, 6) AS cache_share "
+        f"FROM totals AS a JOIN totals AS b ON a.axis = b.axis WHERE a.layout = '{ours}' AND b.layout = '{theirs}'"
+    )
+
+
+def _gains_of(costs, ours: str, theirs: str):
+    def run(s: SparkSession, d: str) -> DataFrame:
+        t = _gain_columns()
+        totals = costs(s, d).groupBy("layout", "axis").agg(*[F.sum(F.expr(x)).alias(n) for n, x in t.items()], F.max("read").alias("held"))
+        a = totals.filter(F.col("layout") == ours).select("axis", *[F.col(x).alias(f"a_{x}") for x in ("cold", "warm", "held")])
+        both = a.join(totals.filter(F.col("layout") == theirs), "axis")
+        return both.select("axis", F.round(F.col("cold") / F.col("a_cold"), 4).alias("cold_speedup"), F.round(F.col("warm") / F.col("a_warm"), 4).alias("warm_speedup"), F.round(F.col("a_held") / F.col("held"), 6).alias("cache_share"))
+
+    return run
+
+
+_FULL = list(_SHAPES[8].values())
+for _axis, _name in enumerate("xyz"):
+    register(f"w9_paper_sweep_{_name}", _costs(_FULL, (_axis,)), _costs_sql(_FULL, (_axis,)))
+    register(f"w11_paper_half_{_name}", _costs(_HALVES, (_axis,), "exclusive"), _costs_sql(_HALVES, (_axis,), "exclusive"))
+register("w9_paper_speedup", _gains_of(_costs(_FULL), "component", "zorder"), _gain_sql(_costs_sql(_FULL), "component", "zorder"))
+register("w11_paper_speedup", _gains_of(_costs(_HALVES, resolution="exclusive"), "component", "zorder_common"), _gain_sql(_costs_sql(_HALVES, resolution="exclusive"), "component", "zorder_common"))
+
+
+def _paper_period(s: SparkSession, d: str) -> DataFrame:
+    """Stretch of alphas between the fetches of a warm sweep's peaks, per layout and axis."""
+    return sweep.fluctuation(_costs(_FULL)(s, d).select("layout", "axis", "alpha", F.col("new_bricks").alias("fetched"))).select("layout", "axis", "period", "peak", F.round("peak_over_mean", 6).alias("peak_over_mean"))
+
+
+register(
+    "w14_paper_fluctuation",
+    _paper_period,
+    f"WITH f AS (SELECT layout, axis, alpha, new_bricks AS fetched FROM ({_costs_sql(_FULL)})), t AS (SELECT layout, axis, max(fetched) AS peak, avg(fetched) AS mean FROM f GROUP BY layout, axis), g AS (SELECT layout, axis, alpha - lag(alpha) OVER (PARTITION BY layout, axis ORDER BY alpha) AS gap FROM f JOIN t USING (layout, axis) WHERE fetched = peak) "
+    "SELECT layout, axis, CAST(quantile_cont(gap, 0.5) AS DOUBLE) AS period, peak, round(peak / mean, 6) AS peak_over_mean FROM g JOIN t USING (layout, axis) GROUP BY layout, axis, peak, mean",
+)
+_EDGES_SQL = " UNION ALL ".join(f"SELECT CAST({e} AS INT) AS edge, * FROM ({_costs_sql(list(x.values()))})" for e, x in _SHAPES.items())
+
+
+def _edge_ablation(s: SparkSession, d: str) -> DataFrame:
+    """Warm sweeps of all axes at edges 8 and 16: modelled seconds, the most that one query fetches, and cache."""
+    rows = reduce(DataFrame.unionByName, [_costs(list(x.values()))(s, d).withColumn("edge", F.lit(e)) for e, x in _SHAPES.items()])
+    warm = F.expr(_gain_columns()["warm"])
+    return rows.groupBy("edge", "layout").agg(F.round(F.sum(warm), 4).alias("warm_seconds"), F.round(F.max(warm), 6).alias("peak_seconds"), F.max("read").alias("cache_bytes"))
+
+
+register("w15_paper_edges", _edge_ablation, f"SELECT edge, layout, round(sum({_gain_columns()['warm']}), 4) AS warm_seconds, round(max({_gain_columns()['warm']}), 6) AS peak_seconds, max(read) AS cache_bytes FROM ({_EDGES_SQL}) GROUP BY edge, layout")
+
+
+def _class_costs(s: SparkSession, d: str) -> DataFrame:
+    """Modelled seconds of each component in a cold slice, at edges 8 and 16: how far shared ones stay below the common one."""
+    found = [planner.layers(s, x["component"], a).withColumn("edge", F.lit(e)) for e, x in _SHAPES.items() for a in range(3)]
+    rows = reduce(DataFrame.unionByName, found)
+    return rows.groupBy("edge", "axis", "component", "klass").agg(F.round(F.avg(F.expr(_gain_columns()["cold"])), 6).alias("seconds"))
+
+
+_LAYERS_SQL = " UNION ALL ".join(f"SELECT CAST({e} AS INT) AS edge, * FROM ({oracles.layers(x['component'], a)})" for e, x in _SHAPES.items() for a in range(3))
+register("w15_paper_classes", _class_costs, f"SELECT edge, axis, component, klass, round(avg({_gain_columns()['cold']}), 6) AS seconds FROM ({_LAYERS_SQL}) GROUP BY edge, axis, component, klass")
+_SIZES = [(n, x(cube(n))) for n in (32, 64, 128, 256) for x in (component_layout, zorder_layout)]
+
+
+def _sizes(s: SparkSession, d: str) -> DataFrame:
+    """Mean runs and bytes of a slice on cubes of four sizes: the gap widens."""
+    rows = reduce(DataFrame.unionByName, [_costs([x])(s, d).withColumn("size", F.lit(n)) for n, x in _SIZES])
+    return rows.groupBy("size", "layout", "axis").agg(F.round(F.avg("runs"), 6).alias("runs"), F.round(F.avg("read"), 6).alias("bytes"))
+
+
+_SIZES_SQL = " UNION ALL ".join(f"SELECT CAST({n} AS INT) AS size, * FROM ({_costs_sql([x])})" for n, x in _SIZES)
+register("w17_sizes", _sizes, f"SELECT size, layout, axis, round(avg(runs), 6) AS runs, round(avg(read), 6) AS bytes FROM ({_SIZES_SQL}) GROUP BY size, layout, axis")
+
+
+def _closed_forms(s: SparkSession, d: str) -> DataFrame:
+    """Z-order slices of cubes: measured contiguity and effectiveness beside the closed forms (axis 2 varies fastest)."""
+    found = []
+    for size in (32, 64, 128, 256):
+        layout = zorder_layout(cube(size))
+        m = size // 4
+        found.append(_costs([layout])(s, d).groupBy("axis").agg(F.round(F.avg(F.lit(1.0) / F.col("runs")), 12).alias("contiguity"), F.round(F.sum("needed") / F.sum("read"), 12).alias("effectiveness")).select(F.lit(m).alias("m"), "*", F.round(F.pow(F.lit(2.0), 2 - F.col("axis")) / (m * m), 12).alias("closed_contiguity"), F.lit(0.25).alias("closed_effectiveness")))
+    return reduce(DataFrame.unionByName, found)
+
+
+register(
+    "w4_closed_forms",
+    _closed_forms,
+    " UNION ALL ".join(
+        f"SELECT CAST({n // 4} AS INT) AS m, axis, round(avg(1.0::DOUBLE / runs), 12) AS contiguity, round(CAST(sum(needed) AS DOUBLE) / CAST(sum(read) AS DOUBLE), 12) AS effectiveness, round(power(2.0::DOUBLE, 2 - axis) / {(n // 4) ** 2}, 12) AS closed_contiguity, 0.25::DOUBLE AS closed_effectiveness FROM ({_costs_sql([zorder_layout(cube(n))])}) GROUP BY axis"
+        for n in (32, 64, 128, 256)
+    ),
+)
+
+
+def _class_forms(s: SparkSession, d: str) -> DataFrame:
+    """Classes of the component layout on a cube: measured runs and effectiveness beside the closed forms' bounds."""
+    rows = reduce(DataFrame.unionByName, [planner.layers(s, component_layout(cube(128)), a) for a in range(3)])
+    m = 16  # bricks per axis of a component
+    bound = F.when(F.col("klass") == "exclusive", 1.0).when(F.col("klass") == "shared", 1.0 / m).otherwise((2.0 / m) ** 2)
+    means = rows.groupBy("axis", "component", "klass").agg(F.round(F.avg(F.lit(1.0) / F.col("runs")), 12).alias("contiguity"), F.round(F.sum("needed") / F.sum("read"), 12).alias("effectiveness"))
+    return means.withColumn("closed_bound", F.round(bound, 12))
+
+
+register(
+    "w5_closed_forms",
+    _class_forms,
+    "SELECT axis, component, klass, round(avg(1.0::DOUBLE / CAST(runs AS DOUBLE)), 12) AS contiguity, round(CAST(sum(needed) AS DOUBLE) / CAST(sum(read) AS DOUBLE), 12) AS effectiveness, round(CASE klass WHEN 'exclusive' THEN 1.0::DOUBLE WHEN 'shared' THEN 1.0::DOUBLE / 16 ELSE power(2.0::DOUBLE / 16, 2) END, 12) AS closed_bound FROM ("
+    + " UNION ALL ".join(oracles.layers(component_layout(cube(128)), a) for a in range(3))
+    + ") GROUP BY axis, component, klass",
+)

@@ -49,11 +49,34 @@ def lexicographic(cols: Sequence[str], priority: Sequence[int], extents: Sequenc
     return out
 
 
+def hilbert(rows: str, cols: Sequence[str], n_bits: int, name: str) -> str:
+    """``rows`` with the Hilbert place of ``cols``: one nested SELECT per bit and axis, from the top bit down."""
+    n = len(cols)
+    x = [f"h{j}" for j in range(n)]
+    out = f"SELECT *, {', '.join(f'CAST({c} AS BIGINT) AS {h}' for c, h in zip(cols, x))} FROM ({rows})"
+    for b in range(n_bits - 1, 0, -1):
+        low = (1 << b) - 1
+        for i in range(n):
+            on = f"((h{i} >> {b}) & 1) = 1"
+            swap = f"(xor(h0, h{i}) & {low})"
+            new = [f"CASE WHEN {on} THEN xor(h0, {low}) ELSE xor(h0, {swap}) END AS h0"] + ([f"CASE WHEN {on} THEN h{i} ELSE xor(h{i}, {swap}) END AS h{i}"] if i else [])
+            out = f"SELECT * REPLACE ({', '.join(new)}) FROM ({out})"
+    for i in range(1, n):
+        out = f"SELECT * REPLACE (xor(h{i}, h{i - 1}) AS h{i}) FROM ({out})"
+    flip = "0"
+    for b in range(1, n_bits):
+        flip = f"xor({flip}, CASE WHEN ((h{n - 1} >> {b}) & 1) = 1 THEN {(1 << b) - 1} ELSE 0 END)"
+    out = f"SELECT * REPLACE ({', '.join(f'xor({h}, flip) AS {h}' for h in x)}) FROM (SELECT *, {flip} AS flip FROM ({out}))"
+    return f"SELECT * EXCLUDE ({', '.join(x)}, flip), CAST({morton(x, n_bits)} AS BIGINT) AS {name} FROM ({out})"
+
+
 def part_bricks(p: Part) -> str:
     """All bricks of a part with their places: b0 .., brick_ord."""
     n = p.n
     cols = [f"b{j}" for j in range(n)]
     ranges = ", ".join(f"(SELECT CAST(unnest(range({m})) AS INT) AS b{j}) AS r{j}" for j, m in enumerate(p.bricks))
+    if p.order == "hilbert":
+        return hilbert(f"SELECT {', '.join(cols)} FROM {ranges}", cols, curves.bits_for(p.bricks), "brick_ord")
     if p.order == "lex":
         place = lexicographic(cols, p.priority, p.bricks)
     else:
@@ -126,3 +149,32 @@ def per_query(traced: str) -> str:
         f"SELECT layout, axis, q_no, alpha, CAST(coalesce(n, 0) AS BIGINT) AS fetched FROM (SELECT DISTINCT layout, axis, q_no, alpha FROM ({traced})) "
         f"LEFT JOIN (SELECT layout, axis, q_no, count(*) AS n FROM ({fetched(traced)}) GROUP BY layout, axis, q_no) USING (layout, axis, q_no)"
     )
+
+
+def layers(layout: Layout, axis: int, resolution: str = "full") -> str:
+    """Per component and brick layer across ``axis``: bricks, runs, voxels needed by one slice and read."""
+    found = []
+    for p in layout.for_box({axis: (0, layout.spec.extents[axis] - 1)}, resolution, axis):
+        if p.kinds[axis] == "one":
+            continue
+        needed = points(p, [j for j in range(p.n) if j != axis])
+        found.append(
+            f"SELECT '{layout.name}' AS layout, CAST({axis} AS INT) AS axis, CAST({p.component} AS INT) AS component, '{p.klass}' AS klass, b{axis} AS layer, count(*) AS bricks, sum(CASE WHEN prev = brick_ord - 1 THEN 0 ELSE 1 END) AS runs, sum({needed}) AS needed, count(*) * {p.page} AS read "
+            f"FROM (SELECT *, lag(brick_ord) OVER (PARTITION BY b{axis} ORDER BY brick_ord) AS prev FROM ({part_bricks(p)})) GROUP BY b{axis}"
+        )
+    return " UNION ALL ".join(found)
+
+
+def sweep(layout: Layout, axis: int, resolution: str = "full") -> str:
+    """Cold and warm cost of each query of a sweep over multiples of the stride."""
+    k, asked = layout.spec.k, []
+    for p in layout.for_box({axis: (0, layout.spec.extents[axis] - 1)}, resolution, axis):
+        if p.kinds[axis] != "one":
+            edge = 1 if p.chunk_owner == axis else p.edges[axis]
+            asked.append(f"SELECT CAST(q AS INT) AS q_no, CAST(q * {k} AS INT) AS alpha, CAST({p.component} AS INT) AS component, CAST({local(f'(q * {k})', p.kinds[axis], k)} // {edge} AS INT) AS layer FROM (SELECT unnest(range({-(-layout.spec.extents[axis] // k)})) AS q)")
+    fresh = "layer IS DISTINCT FROM before_layer"
+    sums = ", ".join(f"CAST(sum({c}) AS BIGINT) AS {c}, CAST(coalesce(sum({c}) FILTER (WHERE {fresh}), 0) AS BIGINT) AS new_{c}" for c in ("bricks", "runs", "read"))
+    return (
+        f"SELECT layout, axis, q_no, alpha, CAST(sum(needed) AS BIGINT) AS needed, {sums} FROM (SELECT *, lag(layer) OVER (PARTITION BY component ORDER BY q_no) AS before_layer FROM ({' UNION ALL '.join(asked)})) "
+        f"JOIN ({layers(layout, axis, resolution)}) USING (component, layer) GROUP BY layout, axis, q_no, alpha"
+    )

@@ -71,68 +71,67 @@ class Part:
         edge = 1 if self.chunk_owner == axis else self.edges[axis]
         return lo // edge, hi // edge
 
-    # columns -------------------------------------------------------------------------
+    # SQL text over named columns; one text goes to Spark at once, however many operations it has
 
-    def locals_of(self, coordinates: Sequence[Column]) -> list[Column]:
-        return [lattice.to_local(c, kind, self.k) for c, kind in zip(coordinates, self.kinds)]
+    def locals_of(self, coordinates: Sequence[str]) -> list[str]:
+        return [lattice.to_local_text(c, kind, self.k) for c, kind in zip(coordinates, self.kinds)]
 
-    def _plane_place(self, local: Sequence[Column]) -> Column:
-        return curves.lexicographic(local, self.others, self.extents)
+    def _plane_place(self, local: Sequence[str]) -> str:
+        return curves.lexicographic_text(local, self.others, self.extents)
 
-    def brick_of(self, local: Sequence[Column]) -> list[Column]:
+    def brick_of(self, local: Sequence[str]) -> list[str]:
         if self.chunk_owner is None:
-            return [F.floor(y / e).cast("int") if e & (e - 1) else F.shiftright(y.cast("int"), e.bit_length() - 1) for y, e in zip(local, self.edges)]
-        out = [F.lit(0)] * self.n
-        out[self.chunk_owner] = local[self.chunk_owner].cast("int")
-        out[self.others[0]] = F.floor(self._plane_place(local) / self.page).cast("int")
+            return [f"cast({y} div {e} as int)" if e & (e - 1) else f"shiftright({y}, {e.bit_length() - 1})" for y, e in zip(local, self.edges)]
+        out = ["0"] * self.n
+        out[self.chunk_owner] = local[self.chunk_owner]
+        out[self.others[0]] = f"cast({self._plane_place(local)} div {self.page} as int)"
         return out
 
-    def offset_of(self, local: Sequence[Column]) -> Column:
+    def offset_of(self, local: Sequence[str]) -> str:
         if self.chunk_owner is not None:
-            return (self._plane_place(local) % self.page).cast("int")
-        total = F.lit(0)
-        for y, e in zip(local, self.edges):
-            total = total * e + y % e
-        return total.cast("int")
+            return f"cast({self._plane_place(local)} % {self.page} as int)"
+        return f"cast({curves.lexicographic_text([f'({y} % {e})' for y, e in zip(local, self.edges)], range(self.n), self.edges)} as int)"
 
-    def local_at(self, brick: Sequence[Column], offset: Column) -> list[Column]:
+    def local_at(self, brick: Sequence[str], offset: str) -> list[str]:
         """Inverse of ``brick_of`` and ``offset_of``."""
         if self.chunk_owner is not None:
-            place = brick[self.others[0]].cast("long") * self.page + offset
             inner = [self.extents[j] for j in self.others]
-            found = dict(zip(self.others, curves.lexicographic_inverse(place, range(len(inner)), inner)))
-            return [brick[j].cast("int") if j == self.chunk_owner else found[j] for j in range(self.n)]
-        inside = curves.lexicographic_inverse(offset.cast("long"), range(self.n), self.edges)
-        return [(b * e + y).cast("int") for b, e, y in zip(brick, self.edges, inside)]
-
-    def globals_at(self, local: Sequence[Column]) -> list[Column]:
-        return [lattice.to_global(y, kind, self.k) for y, kind in zip(local, self.kinds)]
-
-    def ordinal(self, brick: Sequence[Column]) -> Column:
-        """Place of a brick in the order of the part.
-
-        Lexicographic and Z-order places are dense.  Hilbert places are codes of the
-        enclosing power-of-two cube; ``metrics.dense_ordinals`` ranks them.
-        """
-        if self.order == "lex":
-            return curves.lexicographic(brick, self.priority, self.bricks)
+            found = dict(zip(self.others, curves.lexicographic_inverse_text(f"({brick[self.others[0]]} * {self.page}L + {offset})", range(len(inner)), inner)))
+            return [brick[j] if j == self.chunk_owner else found[j] for j in range(self.n)]
+        inside = curves.lexicographic_inverse_text(offset, range(self.n), self.edges)
+        return [b if e == 1 else f"({b} * {e} + {y})" for b, e, y in zip(brick, self.edges, inside)]
+
+    def globals_at(self, local: Sequence[str]) -> list[str]:
+        return [lattice.to_global_text(y, kind, self.k) for y, kind in zip(local, self.kinds)]
+
+    def ordinal_text(self, brick: Sequence[str]) -> str:
+        """Place of a brick in the order of the part; dense for lexicographic and Z-order parts."""
         if self.order == "hilbert":
-            return curves.hilbert(brick, curves.bits_for(self.bricks))
-        return curves.morton_rank(brick, self.bricks)
+            raise ValueError("Hilbert places are no SQL text")
+        return curves.lexicographic_text(brick, self.priority, self.bricks) if self.order == "lex" else curves.morton_rank_text(brick, self.bricks)
 
-    def points_in(self, brick: Sequence[Column], axes: Sequence[int]) -> Column:
+    def ordinal(self, brick: Sequence[str]) -> Column:
+        """As a column.  Hilbert places are codes of the enclosing power-of-two cube; ``metrics.dense_ordinals`` ranks them."""
+        if self.order == "hilbert":
+            return curves.hilbert([F.col(b) for b in brick], curves.bits_for(self.bricks))
+        return F.expr(self.ordinal_text(brick))
+
+    def points_in(self, brick: Sequence[str], axes: Sequence[int]) -> str:
         """Voxels of a brick along ``axes``: the edges, less what hangs over the border."""
-        total = F.lit(1).cast("long")
+        constant, factors = 1, []
         for j in axes:
-            total = total * F.least(F.lit(self.edges[j]), F.lit(self.extents[j]) - brick[j] * self.edges[j])
-        return total
+            if self.extents[j] % self.edges[j]:
+                factors.append(f"least({self.edges[j]}, {self.extents[j]} - {brick[j]} * {self.edges[j]})")
+            else:
+                constant *= self.edges[j]
+        return f"cast({' * '.join([f'{constant}L', *factors])} as bigint)"
 
-    def plane_points(self, brick: Sequence[Column], axis: int) -> Column:
+    def plane_points(self, brick: Sequence[str], axis: int) -> str:
         """Voxels of a brick in one slice of ``axis``."""
         if self.chunk_owner is None:
             return self.points_in(brick, [j for j in range(self.n) if j != axis])
         plane = prod(self.extents[j] for j in self.others)
-        return F.least(F.lit(self.page).cast("long"), F.lit(plane).cast("long") - brick[self.others[0]].cast("long") * self.page)
+        return f"least({self.page}L, {plane}L - {brick[self.others[0]]} * {self.page}L)"
 
 
 def box_edges(page: int, axes: Sequence[int], n: int) -> tuple[int, ...]:

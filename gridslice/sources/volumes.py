@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from math import prod
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -128,29 +129,36 @@ def _embedding_extents(*inner: int):
     return lambda spark, sf_dir: ((table(spark, sf_dir, "embeddings").agg(F.max("vec_id")).first()[0] or 0) + 1, *inner)
 
 
-def _characters(name: str, key: str, text: str, size: int, dims: tuple[int, ...]):
+def _characters(name: str, key: str, text: str, inner: tuple[int, ...]):
+    """Whole texts, a voxel per character: ``inner`` are the last axes, and the axis before grows with the longest text."""
+    block = prod(inner)
+
     def build(spark: SparkSession, sf_dir: str) -> DataFrame:
-        rows = table(spark, sf_dir, name).select(F.col(key).cast("int").alias("i0"), F.substring(text, 1, size).alias("t")).filter(F.length("t") == size)
-        chars = rows.select("i0", F.posexplode(F.split("t", "")).alias("p", "c"))
-        out, rest = [], F.col("p")
-        for j in range(len(dims), 0, -1):
-            out.append((rest % dims[j - 1]).cast("int").alias(f"i{j}"))
-            rest = F.floor(rest / dims[j - 1])
-        return chars.select("i0", *reversed(out), F.ascii("c").cast("int").alias("v"))
+        rows = table(spark, sf_dir, name).filter(F.length(text) > 0).select(F.col(key).cast("int").alias("i0"), F.posexplode(F.split(text, "")).alias("p", "c"))
+        axes, step = [], 1
+        for j in range(len(inner) + 1, 1, -1):
+            axes.append(f"cast((p div {step}) % {inner[j - 2]} as int) as i{j}")
+            step *= inner[j - 2]
+        return rows.selectExpr("i0", f"cast(p div {block} as int) as i1", *reversed(axes), "cast(ascii(c) as int) as v")
 
     return build
 
 
-def _characters_sql(name: str, key: str, text: str, size: int, dims: tuple[int, ...]) -> str:
-    inner, step = [], 1
-    for j in range(len(dims), 0, -1):
-        inner.append(f"CAST((p // {step}) % {dims[j - 1]} AS INT) AS i{j}")
-        step *= dims[j - 1]
-    return f"SELECT i0, {', '.join(reversed(inner))}, CAST(unicode(substr(t, p + 1, 1)) AS INT) AS v FROM (SELECT CAST({key} AS INT) AS i0, substr({text}, 1, {size}) AS t, unnest(range({size})) AS p FROM {name} WHERE length({text}) >= {size})"
+def _characters_sql(name: str, key: str, text: str, inner: tuple[int, ...]) -> str:
+    axes, step = [], 1
+    for j in range(len(inner) + 1, 1, -1):
+        axes.append(f"CAST((p // {step}) % {inner[j - 2]} AS INT) AS i{j}")
+        step *= inner[j - 2]
+    letters = f"SELECT CAST({key} AS INT) AS i0, string_split({text}, '') AS l FROM {name} WHERE length({text}) > 0"
+    return f"SELECT {', '.join(['i0', f'CAST(p // {step} AS INT) AS i1', *reversed(axes)])}, CAST(unicode(c) AS INT) AS v FROM (SELECT i0, unnest(range(len(l))) AS p, unnest(l) AS c FROM ({letters}))"
+
 
+def _character_extents(name: str, key: str, text: str, *inner: int):
+    def extents(spark: SparkSession, sf_dir: str) -> tuple[int, ...]:
+        last, longest = table(spark, sf_dir, name).agg(F.max(key), F.max(F.length(text))).first()
+        return (last or 0) + 1, max(1, -(-(longest or 0) // prod(inner))), *inner
 
-def _character_extents(name: str, key: str, *dims: int):
-    return lambda spark, sf_dir: ((table(spark, sf_dir, name).agg(F.max(key)).first()[0] or 0) + 1, *dims)
+    return extents
 
 
 def conv2(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -187,9 +195,9 @@ VOLUMES: dict[str, Volume] = {
         Volume("emb2", _embedding(_DIMS["emb2"]), _embedding_sql(_DIMS["emb2"]), _embedding_extents(64), ("v",)),
         Volume("emb3", _embedding(_DIMS["emb3"]), _embedding_sql(_DIMS["emb3"]), _embedding_extents(8, 8), ("v",)),
         Volume("emb4", _embedding(_DIMS["emb4"]), _embedding_sql(_DIMS["emb4"]), _embedding_extents(4, 4, 4), ("v",), edge=2),
-        Volume("text4", _characters("documents", "doc_id", "text", 512, (8, 8, 8)), _characters_sql("documents", "doc_id", "text", 512, (8, 8, 8)), _character_extents("documents", "doc_id", 8, 8, 8), ("v",)),
-        Volume("page3", _characters("pages", "page_id", "html", 4096, (64, 64)), _characters_sql("pages", "page_id", "html", 4096, (64, 64)), _character_extents("pages", "page_id", 64, 64), ("v",), edge=8),
-        Volume("bench2", _characters("benchmark", "item_id", "text", 64, (64,)), _characters_sql("benchmark", "item_id", "text", 64, (64,)), _character_extents("benchmark", "item_id", 64), ("v",), edge=8),
+        Volume("text4", _characters("documents", "doc_id", "text", (8, 8)), _characters_sql("documents", "doc_id", "text", (8, 8)), _character_extents("documents", "doc_id", "text", 8, 8), ("v",)),
+        Volume("page3", _characters("pages", "page_id", "html", (64,)), _characters_sql("pages", "page_id", "html", (64,)), _character_extents("pages", "page_id", "html", 64), ("v",), edge=8),
+        Volume("bench2", _characters("benchmark", "item_id", "text", ()), _characters_sql("benchmark", "item_id", "text", ()), _character_extents("benchmark", "item_id", "text"), ("v",), edge=8),
         Volume("conv2", conv2, "SELECT CAST(conv_id AS INT) AS i0, CAST(turn AS INT) AS i1, CAST(sum(length(text)) AS BIGINT) AS n FROM conversations GROUP BY 1, 2", lambda spark, d: tuple(x + 1 for x in table(spark, d, "conversations").agg(F.max("conv_id"), F.max("turn")).first()), ("n",)),
         Volume("lab2", lab2, "SELECT CAST(quality AS INT) AS i0, c AS i1, count(*) AS n FROM labels JOIN documents USING (doc_id) JOIN (SELECT lang, CAST(dense_rank() OVER (ORDER BY lang) - 1 AS INT) AS c FROM (SELECT DISTINCT lang FROM documents WHERE lang IS NOT NULL)) USING (lang) GROUP BY 1, 2", _fixed(2, 4), ("n",)),
         Volume("sup2", sup2, "SELECT CAST(s_nationkey AS INT) AS i0, CAST(floor(s_acctbal / 1000) + 1 AS INT) AS i1, count(*) AS n FROM supplier GROUP BY 1, 2", _fixed(25, 11), ("n",)),
