@@ -8,13 +8,14 @@ unless the layout says so.
 from __future__ import annotations
 
 import json
-from dataclasses import dataclass
+from dataclasses import asdict, dataclass
 from math import prod
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridslice.functions import lattice
+from gridslice.plans.grid import Axis, GridSpec
 from gridslice.plans.layout import Layout, Part
 
 
@@ -31,7 +32,7 @@ class Store:
         if not self.types:
             return None
         cell = ", ".join(["off: int", *[f"{m}: {t}" for m, t in zip(self.measures, self.types)]])
-        return ", ".join(["brick_ord bigint", *[f"b{j} int" for j in range(self.layout.spec.n)], "klass string", f"cells array<struct<{cell}>>", "n_points int", "component int"])
+        return ", ".join(["brick_ord bigint", *[f"b{j} int" for j in range(self.layout.spec.n)], "klass string", f"cells array<struct<{cell}>>", "n_points int", "slab int", "component int"])
 
 
 def place(voxels: DataFrame, layout: Layout) -> DataFrame:
@@ -95,14 +96,33 @@ def pack(placed: DataFrame, n: int, measures: tuple[str, ...], partitions: int |
 def write(voxels: DataFrame, layout: Layout, path: str, measures: tuple[str, ...], partitions: int | None = None, mode: str = "errorifexists") -> Store:
     """Write voxels (``i0`` .. and measures) as bricks; returns the store.
 
-    Voxels that are absent stay absent.
+    Voxels that are absent stay absent.  All of them are slab 0; ``append`` adds others.
     """
     spark = voxels.sparkSession
-    packed = pack(place(voxels, layout), layout.spec.n, measures, partitions)
-    packed.write.mode(mode).partitionBy("component").option("parquet.block.size", str(8 << 20)).parquet(path)
+    _save(pack(place(voxels, layout), layout.spec.n, measures, partitions), path, 0, mode)
     return Store(path, layout, tuple(measures), spark, tuple(voxels.schema[m].dataType.simpleString() for m in measures))
 
 
+def _save(packed: DataFrame, path: str, slab: int, mode: str, **options: str) -> None:
+    packed.withColumn("slab", F.lit(slab)).write.mode(mode).options(**options).partitionBy("slab", "component").option("parquet.block.size", str(8 << 20)).parquet(path)
+
+
+def append(store: Store, voxels: DataFrame, slab: int, partitions: int | None = None) -> Store:
+    """Add voxels that the store does not hold yet, such as closed time steps, as slab ``slab`` (1 or more).
+
+    They must lie within the declared extents, which fix the order of the bricks; a brick
+    that gets voxels from two slabs has a row in each.  A slab written again replaces
+    itself, so a batch that runs twice adds nothing.
+    """
+    if slab < 1:
+        raise ValueError("slab 0 is the first write of a store")
+    beyond = " or ".join(f"i{j} < 0 or i{j} >= {x}" for j, x in enumerate(store.layout.spec.extents))
+    if not voxels.filter(beyond).isEmpty():
+        raise ValueError(f"voxels beyond the extents {store.layout.spec.extents}")
+    _save(pack(place(voxels, store.layout), store.layout.spec.n, store.measures, partitions), store.path, slab, "overwrite", partitionOverwriteMode="dynamic")
+    return store
+
+
 def manifest(store: Store) -> DataFrame:
     """Per part and file: bricks, voxels, and the least and greatest ordinal and brick coordinates."""
     n = store.layout.spec.n
@@ -119,9 +139,26 @@ def bricks(store: Store) -> DataFrame:
 
 
 def describe(layout: Layout) -> str:
-    """The layout as JSON, for a manifest or a catalogue."""
-    spec = layout.spec
-    return json.dumps({"name": layout.name, "volume": spec.name, "extents": spec.extents, "k": spec.k, "edge": spec.edge, "parts": [{"component": p.component, "klass": p.klass, "bricks": p.bricks, "edges": p.edges, "order": p.order} for p in layout.parts]})
+    """The whole layout as JSON, for a manifest, a catalogue or another reader."""
+    spec = asdict(layout.spec)
+    if isinstance(spec["priority"], dict):
+        spec["priority"] = sorted([c, list(axes)] for c, axes in spec["priority"].items())
+    return json.dumps({"name": layout.name, "spec": spec, "parts": [asdict(p) for p in layout.parts], "copies": sorted(layout.copies.items()) if layout.copies else None})
+
+
+def layout_of(text: str) -> Layout:
+    """Inverse of ``describe``."""
+    told = json.loads(text)
+
+    def tuples(x):
+        return tuple(map(tuples, x)) if isinstance(x, list) else x
+
+    spec = {k: tuples(v) for k, v in told["spec"].items()}
+    if isinstance(spec["priority"], tuple):
+        spec["priority"] = {c: list(axes) for c, axes in spec["priority"]}
+    spec["axes"] = tuple(Axis(**a) for a in told["spec"]["axes"])
+    parts = tuple(Part(**{k: tuples(v) for k, v in p.items()}) for p in told["parts"])
+    return Layout(told["name"], GridSpec(**spec), parts, dict(map(tuple, told["copies"])) if told["copies"] else None)
 
 
 def replication(store: Store) -> DataFrame:
@@ -132,25 +169,35 @@ def replication(store: Store) -> DataFrame:
     return sums.withColumn("factor", F.col("stored") / F.col("voxels"))
 
 
-def read_part(store: Store, part: Part, box: dict[int, tuple[int, int]], rows: DataFrame | None = None) -> DataFrame:
-    """Voxels of one part inside a box: a pruned scan, a cut of each brick, and a decode.
-
-    ``rows`` are the bricks of the store, if they have been opened already.
-    """
-    n = part.n
+def _conditions(part: Part, box: dict[int, tuple[int, int]]) -> str:
+    """What the bricks of a part have to meet to hold voxels of a box."""
     tests = [f"component = {part.component}"]
-    inside: dict[int, tuple[int, int]] = {}
     for axis, (lo, hi) in box.items():
         a, b = part.local_range(axis, lo, hi)
-        inside[axis] = (a, b)
         first, last = part.brick_range(axis, a, b)
         tests.append(f"b{axis} = {first}" if first == last else f"b{axis} between {first} and {last}")
         if a == b and part.order == "lex" and part.priority[0] == axis:
-            plane = prod(part.bricks[j] for j in range(n) if j != axis)
+            plane = prod(part.bricks[j] for j in range(part.n) if j != axis)
             tests.append(f"brick_ord between {first * plane} and {(first + 1) * plane - 1}")
+    return " and ".join(tests)
+
+
+def bricks_met(store: Store, box: dict[int, tuple[int, int]], resolution: str = "full", axis: int | None = None) -> DataFrame:
+    """The stored bricks that a read of a box opens."""
+    parts = store.layout.for_box(box, resolution, axis)
+    return bricks(store).filter(" or ".join(f"({_conditions(p, box)})" for p in parts) or "false")
+
+
+def read_part(store: Store, part: Part, box: dict[int, tuple[int, int]], rows: DataFrame | None = None) -> DataFrame:
+    """Voxels of one part inside a box: a pruned scan, a cut of each brick, and a decode.
+
+    ``rows`` are the bricks of the store, if they have been opened already.
+    """
+    n = part.n
+    inside = {axis: part.local_range(axis, lo, hi) for axis, (lo, hi) in box.items()}
     brick = [f"b{j}" for j in range(n)]
     held = part.local_at(brick, "c.off")
     whole = all(part.chunk_owner == j or (part.chunk_owner is None and part.edges[j] == 1) for j in inside)
     cells = "cells" if whole or not inside else f"filter(cells, c -> {' and '.join(f'{held[j]} between {lo} and {hi}' for j, (lo, hi) in inside.items())})"
-    found = (bricks(store) if rows is None else rows).filter(" and ".join(tests)).selectExpr(*brick, f"explode({cells}) as c")
+    found = (bricks(store) if rows is None else rows).filter(_conditions(part, box)).selectExpr(*brick, f"explode({cells}) as c")
     return found.selectExpr(*[f"{x} as i{j}" for j, x in enumerate(part.globals_at(held))], *[f"c.{m} as {m}" for m in store.measures])

@@ -15,6 +15,7 @@ from gridslice.functions import curves, lattice
 from gridslice.operators import metrics, render, slicing, sweep
 from gridslice.operators import store as stores
 from gridslice.plans import planner
+from gridslice.plans.grid import GridSpec
 from gridslice.plans.layout import component_layout, hilbert_layout, lexicographic_layout, replicated_layout, zorder_layout
 from gridslice.session import scratch_path
 from gridslice.sources import datasource, sqlapi
@@ -72,6 +73,20 @@ def _source_scan(s: SparkSession, d: str) -> DataFrame:
 register("scan_datasource", _source_scan, _from("line3", "i1 = 4", (1,), 3))
 
 
+def _by_source(volume: str, where: str, layout=component_layout, **options):
+    return lambda s, d: datasource.open_store(stored(s, d, volume, layout, **options)).filter(where)
+
+
+for _name, _options in {
+    "zorder": {"layout": zorder_layout}, "hilbert": {"layout": hilbert_layout}, "lexicographic": {"layout": lexicographic_layout}, "replicated": {"layout": replicated_layout}, "k3": {"k": 3}, "element": {"k": 3, "brick_unit": "element"},
+    "edge": {"exclusive": "edge"}, "chunk": {"k": 3, "exclusive": "chunk"}, "odd_edge": {"edge": 3}, "index": {"priority": "index"},
+}.items():
+    register(f"scan_source_{_name}", _by_source("line3", "i1 = 6", **_options), _from("line3", "i1 = 6", n=3))
+register("scan_source_whole", _by_source("line3", "n > 0"), _from("line3", "n > 0", n=3))
+register("scan_source_box", _by_source("line3", "i0 in (4, 9, 12) and i1 > 2 and i1 <= 8 and i2 >= 3"), _from("line3", "i0 IN (4, 9, 12) AND i1 > 2 AND i1 <= 8 AND i2 >= 3", n=3))
+register("scan_source_double", _by_source("emb3", "i1 = 2"), _from("emb3", "i1 = 2", n=3))
+
+
 def _raw_scan(s: SparkSession, d: str) -> DataFrame:
     """A raw volume of three bytes a voxel, row by row, read through ``binaryFile`` and unpacked by position."""
     path, size = scratch_path(s, "raw"), 3
@@ -441,24 +456,21 @@ register(
 
 
 def _append(s: SparkSession, d: str) -> DataFrame:
-    """Closed days appended as slabs, then one step read: the sum over its types."""
-    slabs = feed.run_to_table(feed.steps(_events_stream(s, d)), "slabs").filter("event_type <> 'end'")
-    day = F.datediff("start", F.lit("2024-01-01").cast("date"))
-    return slabs.filter(day == 12).groupBy(day.alias("i0")).agg(F.sum("n").alias("n"))
+    """Closed days appended to a brick store of (day, type); then one day is sliced from the store."""
+    kinds = dictionary(feed.events_table(s, d), "event_type", "i1")
+    spec = GridSpec("feed", (366, max(1, kinds.count())), 2, 4)
+    voxels = feed.steps(_events_stream(s, d)).join(F.broadcast(kinds), "event_type").select(F.datediff("start", F.lit("2024-01-01").cast("date")).alias("i0"), "i1", "n")
+    return slicing.slice(feed.run_to_store(voxels, component_layout(spec), ("n",)), 0, 12)
 
 
-register("stream_append", _append, "SELECT CAST(12 AS INT) AS i0, count(*) AS n FROM events WHERE CAST(ts AS DATE) = DATE '2024-01-13'")
+register("stream_append", _append, "SELECT t AS i1, count(*) AS n FROM events JOIN (SELECT event_type, CAST(dense_rank() OVER (ORDER BY event_type) - 1 AS INT) AS t FROM (SELECT DISTINCT event_type FROM events WHERE event_type IS NOT NULL)) USING (event_type) WHERE CAST(ts AS DATE) = DATE '2024-01-13' GROUP BY t")
 
 
 def _late(s: SparkSession, d: str) -> DataFrame:
-    """Rows that come after their window closed are dropped: the same file again changes nothing."""
+    """Rows that come after their window closed are dropped: rows again after the end change nothing."""
     folder = feed.split_events(s, d, scratch_path(s, "late"), 2)
     feed.with_end_mark(s, folder)
-    again = feed.events_table(s, d).limit(100)
-    again.coalesce(1).write.mode("append").parquet(folder)
-    import time
-
-    time.sleep(0.1)
+    feed.after(s, folder, feed.events_table(s, d).filter("event_id % 7 = 0 and ts < '2024-01-20'"))
     return feed.run_to_table(feed.steps(feed.read_events(s, folder)), "late").drop("batch").filter("event_type <> 'end'").groupBy().agg(F.sum("n").alias("kept"))
 
 
@@ -583,6 +595,30 @@ register(
     _storage,
     f"SELECT layout, CAST(copies * c AS BIGINT) AS stored, c AS voxels, CAST(copies AS DOUBLE) AS factor FROM (SELECT count(*) AS c FROM ({LINE})), (VALUES ('component', 1), ('zorder', 1), ('lexicographic', 1), ('replicated_two', 2), ('replicated_per_axis', 3)) AS t(layout, copies)",
 )
+
+
+def _reads(s: SparkSession, d: str) -> DataFrame:
+    """Stored bricks and voxels that a slice of each axis opens, in two layouts."""
+    found = []
+    for layout in (component_layout, zorder_layout):
+        kept = stored(s, d, "line3", layout)
+        for axis, alpha in enumerate((10, 4, 4)):
+            met = stores.bricks_met(kept, {axis: (alpha, alpha)}, axis=axis)
+            found.append(met.agg(F.count("*").alias("bricks"), F.sum("n_points").cast("long").alias("voxels")).select(F.lit(kept.layout.name).alias("layout"), F.lit(axis).alias("axis"), "bricks", "voxels"))
+    return reduce(DataFrame.unionByName, found)
+
+
+def _reads_sql() -> str:
+    from gridslice.catalogue import _placement_sql
+
+    return " UNION ALL ".join(
+        f"SELECT '{x.name}' AS layout, CAST({axis} AS INT) AS axis, count(*) AS bricks, CAST(sum(n_points) AS BIGINT) AS voxels FROM ({_placement_sql(x)}) JOIN (SELECT component, brick_ord FROM ({oracles.trace(x, axis, [alpha])})) USING (component, brick_ord)"
+        for x in (_LAYOUT, _ZLINE)
+        for axis, alpha in enumerate((10, 4, 4))
+    )
+
+
+register("c13_slice_reads", _reads, _reads_sql())
 register("replication_check", lambda s, d: stores.replication(stored(s, d, "line3")), f"SELECT count(*) AS stored, count(*) AS voxels, 1.0::DOUBLE AS factor FROM ({LINE})")
 
 

@@ -101,6 +101,22 @@ class Part:
         inside = curves.lexicographic_inverse_text(offset, range(self.n), self.edges)
         return [b if e == 1 else f"({b} * {e} + {y})" for b, e, y in zip(brick, self.edges, inside)]
 
+    def voxels_at(self, bricks: Sequence, offsets):
+        """Coordinates within the part and in the volume, from arrays of brick coordinates and offsets."""
+        if self.chunk_owner is not None:
+            place, local = bricks[self.others[0]] * self.page + offsets, [None] * self.n
+            for j in reversed(self.others):
+                local[j] = place % self.extents[j]
+                place = place // self.extents[j]
+            local[self.chunk_owner] = bricks[self.chunk_owner]
+        else:
+            local, step = [None] * self.n, 1
+            for j in range(self.n - 1, -1, -1):
+                local[j] = bricks[j] * self.edges[j] + offsets // step % self.edges[j]
+                step *= self.edges[j]
+        k = self.k
+        return local, [y if kind == "whole" else y * k if kind == "zero" else y // (k - 1) * k + y % (k - 1) + 1 for y, kind in zip(local, self.kinds)]
+
     def globals_at(self, local: Sequence[str]) -> list[str]:
         return [lattice.to_global_text(y, kind, self.k) for y, kind in zip(local, self.kinds)]
 

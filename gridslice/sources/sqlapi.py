@@ -9,13 +9,13 @@ from pyspark.sql.functions import udtf
 
 
 def register_functions(spark: SparkSession) -> None:
-    """``lattice_code(x, y, z, k)``, ``morton3(x, y, z)`` (10 bits each) and ``brick_of(x, edge)``."""
+    """``lattice_code(x, y, z, k)``, ``morton3(x, y, z)`` (21 bits each; others raise) and ``brick_of(x, edge)``."""
     bit = "CASE WHEN {c} % k <> 0 THEN {w} ELSE 0 END"
     code = " + ".join(bit.format(c=c, w=w) for c, w in (("x", 4), ("y", 2), ("z", 1)))
-    spread = " + ".join(f"(shiftright({c}, {b}) & 1) * {1 << (3 * b + 2 - j)}L" for b in range(10) for j, c in enumerate("xyz"))
+    spread = " + ".join(f"(shiftright({c}, {b}) & 1) * {1 << (3 * b + 2 - j)}L" for b in range(21) for j, c in enumerate("xyz"))
     for text in (
         f"CREATE OR REPLACE TEMPORARY FUNCTION lattice_code(x INT, y INT, z INT, k INT) RETURNS INT RETURN {code}",
-        f"CREATE OR REPLACE TEMPORARY FUNCTION morton3(x BIGINT, y BIGINT, z BIGINT) RETURNS BIGINT RETURN {spread}",
+        f"CREATE OR REPLACE TEMPORARY FUNCTION morton3(x BIGINT, y BIGINT, z BIGINT) RETURNS BIGINT RETURN CASE WHEN least(x, y, z) < 0 OR greatest(x, y, z) >= {1 << 21} THEN CAST(raise_error('a Morton code has 21 bits an axis') AS BIGINT) ELSE {spread} END",
         "CREATE OR REPLACE TEMPORARY FUNCTION brick_of(x INT, edge INT) RETURNS INT RETURN CAST(floor(x / edge) AS INT)",
     ):
         spark.sql(text)

@@ -12,6 +12,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming import StreamingQuery
 
+from gridslice.operators import store as stores
+from gridslice.operators.store import Store
+from gridslice.plans.layout import Layout
 from gridslice.session import scratch_path
 
 
@@ -55,6 +58,39 @@ def run_to_table(stream: DataFrame, name: str, mode: str = "append") -> DataFram
     return spark.read.option("basePath", out).schema(T.StructType([*stream.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(out)
 
 
+def run_to_store(voxels: DataFrame, layout: Layout, measures: tuple[str, ...]) -> Store:
+    """Run a stream of voxels until its input is used up; each batch of closed steps is a slab of a brick store.
+
+    A batch that runs twice writes its own slab again.
+    """
+    spark, path = voxels.sparkSession, scratch_path(voxels.sparkSession, "feed")
+    store = stores.write(spark.createDataFrame([], voxels.schema), layout, path, measures)
+
+    def put(batch: DataFrame, number: int) -> None:
+        stores.append(store, batch, number + 1)
+
+    query: StreamingQuery = voxels.writeStream.outputMode("append").foreachBatch(put).option("checkpointLocation", scratch_path(spark, "feed-state")).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return store
+
+
+def after(spark: SparkSession, folder: str, rows: DataFrame) -> None:
+    """Write ``rows`` to a feed's folder as files newer than all it has: file times order a replay."""
+    held = {r["path"] for r in _files(spark, folder)}
+    rows.coalesce(1).write.mode("append").parquet(folder)
+    system = spark._jvm.org.apache.hadoop.fs.Path(folder).getFileSystem(spark._jsc.hadoopConfiguration())
+    newest = max(r["time"] for r in _files(spark, folder))
+    for r in _files(spark, folder):
+        if r["path"] not in held:
+            system.setTimes(spark._jvm.org.apache.hadoop.fs.Path(r["path"]), newest + 1000, -1)
+
+
+def _files(spark: SparkSession, folder: str) -> list:
+    """(path, time in milliseconds) of the Parquet files of a folder."""
+    found = spark.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(folder)
+    return found.select("path", F.unix_millis("modificationTime").alias("time")).collect()
+
+
 def steps(events: DataFrame, size: str = "1 day", slide: str | None = None, delay: str = "1 hour") -> DataFrame:
     """Voxels (window, event_type, n) of a stream or a table of events."""
     marked = events.withWatermark("ts", delay) if events.isStreaming else events
