@@ -9,7 +9,13 @@ back and forth between them for a few rounds, and patterns that end above a thre
 mark every value behind them.
 
 All of it is DataFrame expressions.  The graph holds every context with ``min_values``
-values, however many others there are; it and the accepted patterns stay distributed.
+values, however many others there are, and stays distributed.  Accepted patterns go along
+with the scan as a list while there are ``max_listed`` of them at most; beyond that they
+are joined to the contexts that stand in each text, with the same result.
+
+A context is a label of 2 to 31 letters, ``_`` or ``-``, up to three blanks, one of ``:``,
+``=`` and ``#``, up to three blanks and perhaps a quote: that is the form of a pattern.
+Values in other places are found by their form only.
 
 Matches are found without backtracking into what was read (possessive loops where that
 cannot change a match), so very long texts need neither deep stacks nor quadratic time.
@@ -61,6 +67,7 @@ class Bootstrap:
     min_values: int = 3
     accept: float = 0.5
     prior: float = 2.0
+    max_listed: int = 10_000
 
 
 def _digits(s: Column) -> Column:
@@ -107,25 +114,31 @@ def _cut(df: DataFrame, text: str, kind: str) -> DataFrame:
     return df.withColumns({"_m": F.when(hint, F.regexp_extract_all(t, pattern, F.lit(0))).otherwise(none), "_p": F.when(hint, F.split(t, _pattern(kind), -1)).otherwise(none)})
 
 
-def _accepted(found: Column, accepted: Column) -> Column:
-    """Whether the context of a keyed value is among the row's accepted ones and the value has a digit."""
-    return F.array_contains(accepted, _context_of(found)) & F.regexp_extract(found, _CONTEXT_PARTS, 3).rlike("[0-9]")
+def _accepted(found: Column, accepted: list[str] | DataFrame) -> Column:
+    """Whether the context of a keyed value is an accepted one and the value has a digit."""
+    context = _context_of(found)
+    known = context.isin(accepted) if isinstance(accepted, list) else F.array_contains(F.col("_ok"), context)
+    return known & F.regexp_extract(found, _CONTEXT_PARTS, 3).rlike("[0-9]")
+
+
+def _listed(accepted: list[str] | DataFrame, settings: Bootstrap) -> list[str] | DataFrame:
+    """Accepted contexts as a list where they are few; a larger table stays as it is."""
+    if isinstance(accepted, list):
+        return accepted
+    some = [r["context"] for r in accepted.select("context").limit(settings.max_listed + 1).collect()]
+    return sorted(some) if len(some) <= settings.max_listed else accepted
 
 
 def _join_accepted(df: DataFrame, accepted: list[str] | DataFrame) -> DataFrame:
-    """Add ``_ok``: the accepted contexts that stand in ``_t``, or all of a given list."""
+    """With a table of contexts, add ``_ok``: those of them that stand in ``_t``."""
     if isinstance(accepted, list):
-        return df.withColumn("_ok", F.array(*map(F.lit, accepted)))
+        return df
     rows = written(df.withColumn("_row", F.monotonically_increasing_id()))
     met = _cut(rows.filter(_hint("context", F.col("_t"))).select("_row", "_t"), "_t", "context").select("_row", F.explode("_m").alias("f"))
     held = met.select("_row", _context_of(F.col("f")).alias("context")).distinct().join(accepted.select("context"), "context")
     return rows.join(held.groupBy("_row").agg(F.collect_set("context").alias("_ok")), "_row", "left").withColumn("_ok", F.coalesce("_ok", F.expr("cast(array() as array<string>)"))).drop("_row")
 
 
-def _none(accepted: list[str] | DataFrame) -> bool:
-    return not accepted if isinstance(accepted, list) else accepted.isEmpty()
-
-
 def _context_of(found: Column) -> Column:
     return F.lower(F.concat(F.regexp_extract(found, _CONTEXT_PARTS, 1), F.regexp_replace(F.regexp_extract(found, _CONTEXT_PARTS, 2), r"[ \t]+", "")))
 
@@ -192,8 +205,9 @@ def find(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame | No
     """
     if accepted is None:
         accepted = patterns(df, text, settings)
+    accepted = _listed(accepted, settings)
     none = F.expr("cast(array() as array<struct<kind:string,start:bigint,end:bigint>>)")
-    kinds = KINDS[:5] if _none(accepted) else KINDS
+    kinds = KINDS[:5] if accepted == [] else KINDS
     out = df.withColumn("_t", text_or_empty(text))
     for kind in kinds:
         if kind == "context":
@@ -203,7 +217,7 @@ def find(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame | No
         steps = F.transform(F.col("_m"), lambda m, i: (F.length(F.get(F.col("_p"), i)) + F.when(i > 0, F.length(F.get(F.col("_m"), F.greatest(i - 1, F.lit(0))))).otherwise(0)).cast("long"))
         out = out.withColumn("_s", F.when(F.size("_m") > 0, steps)).withColumn("_s", F.when(F.size("_m") > 0, running_sums(F.col("_s"))))
         if kind == "context":
-            ok = lambda m: _accepted(m, F.col("_ok"))
+            ok = lambda m: _accepted(m, accepted)
             start = lambda m, i: F.get(F.col("_s"), i) + F.length(m) - F.length(F.regexp_extract(m, _CONTEXT_PARTS, 3))
             length = lambda m: F.length(_value_of(m))
         else:
@@ -231,14 +245,15 @@ def redact(df: DataFrame, text: str = "text", accepted: list[str] | DataFrame |
     """
     if accepted is None:
         accepted = patterns(df, text, settings)
+    accepted = _listed(accepted, settings)
     out = replace_columns(df, {"_t": F.col(f"`{text}`")}).drop(text)
-    for kind in KINDS[:5] if _none(accepted) else KINDS:
+    for kind in KINDS[:5] if accepted == [] else KINDS:
         if kind == "context":
             out = _join_accepted(out, accepted)
         out = _cut(out, "_t", kind)
         mark = f"[{kind.upper()}]"
         if kind == "context":
-            put = lambda m: F.when(_accepted(m, F.col("_ok")), F.concat(F.substring(m, F.lit(1), F.length(m) - F.length(F.regexp_extract(m, _CONTEXT_PARTS, 3))), F.lit(mark), F.substring(F.regexp_extract(m, _CONTEXT_PARTS, 3), F.length(_value_of(m)) + 1, F.length(m)))).otherwise(m)
+            put = lambda m: F.when(_accepted(m, accepted), F.concat(F.substring(m, F.lit(1), F.length(m) - F.length(F.regexp_extract(m, _CONTEXT_PARTS, 3))), F.lit(mark), F.substring(F.regexp_extract(m, _CONTEXT_PARTS, 3), F.length(_value_of(m)) + 1, F.length(m)))).otherwise(m)
         else:
             put = lambda m, k=kind, w=mark: F.when(_holds(k, m), F.lit(w)).otherwise(m)
         joined = F.array_join(F.transform(F.col("_p"), lambda p, i: F.concat(p, F.when(i < F.size("_m"), put(F.get(F.col("_m"), i))).otherwise(""))), "")

@@ -199,6 +199,15 @@ def test_personal_data(spark, docs, empty):
     assert pii.bootstrap(rows) == ['token="']
     span = next(s for s in pii.find(rows).filter("doc_id = 99").first().pii if s.kind == "context")
     assert seeds[-1][1][span.start : span.end] == "5f4dcc3b5aa765d61d8327deb882cf9"
+    joined = pii.Bootstrap(max_listed=0)  # contexts stay a table
+    assert sorted(map(str, pii.find(rows, settings=joined).collect())) == sorted(map(str, pii.find(rows).collect()))
+    assert sorted(pii.redact(rows, settings=joined).collect()) == sorted(pii.redact(rows).collect())
+
+
+def test_conditions_on_redacted_text_keep_the_plan_small(docs):
+    for made, condition in ((pii.redact(docs, accepted=['token="']), "text is null"), (pii.find(docs, accepted=['token="']), "size(pii) > 1")):
+        size = lambda df: len(df._jdf.queryExecution().optimizedPlan().toString())
+        assert size(made.filter(condition)) < 1.2 * size(made)
 
 
 def test_chat_trees(spark):
