@@ -110,6 +110,8 @@ class Transducer:
         self._forget()
 
     def _forget(self) -> None:
+        for state in getattr(self, "states", {}).values():
+            state.moves.clear()  # moves make rings of states, which would stay until a full collection
         self.states: dict[tuple[int, tuple[int, ...]], State] = {}
         self.fits: dict[int, dict[int, bool]] = {}
         self.start = self._state(_START, ())

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import sys
 import tempfile
 import types
@@ -35,6 +36,12 @@ def shared_folder(spark: SparkSession) -> str:
     return folder
 
 
+def delete_folder(spark: SparkSession, path: str) -> None:
+    """Delete a folder of any file system that the session knows."""
+    there = spark._jvm.org.apache.hadoop.fs.Path(path)
+    there.getFileSystem(spark._jsc.hadoopConfiguration()).delete(there, True)
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
     """Write ``df`` to the shared checkpoint folder and read it back from there."""
     context = df.sparkSession.sparkContext
@@ -56,10 +63,18 @@ def per_worker(name: str, build):
     """``build()`` once for the life of a Python worker process, under ``name``.
 
     The functions of this package reach workers by value, so a module global would be
-    built again in every task; the value hangs on a module of its own instead.
+    built again in every task; the value hangs on a module of its own instead.  A worker
+    keeps the values of one operator, the first word of ``name``: those of others go, so
+    operators that follow one another do not add up.
     """
-    kept = sys.modules.setdefault("_per_worker_values", types.ModuleType("_per_worker_values")).__dict__
+    held = sys.modules.setdefault("_per_worker_values", types.ModuleType("_per_worker_values"))
+    kept, operator = held.__dict__.setdefault("values", {}), name.split(" ")[0]
     if name not in kept:
+        others = [k for k in kept if k.split(" ")[0] != operator]
+        for k in others:
+            del kept[k]
+        if others:
+            gc.collect()  # states of machines point at one another
         kept[name] = build()
     return kept[name]
 

@@ -97,8 +97,23 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def base_license_places(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The columns of op3 that SQL can check."""
+    return op3_license_scan(spark, sf_dir).select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels")
+
+
+def base_personal_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The columns of op4 that SQL can check."""
+    return op4_pii_bootstrap(spark, sf_dir).drop("spans")
+
+
+def base_rule_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The columns of op9 that SQL can check."""
+    return op9_weak_quality_rules(spark, sf_dir).drop("kept", "good_chance")
+
+
 def queries() -> dict:
-    found = (op1_html_main_text, op2_byte_bpe, op3_license_scan, op4_pii_bootstrap, op5_chat_format, op6_language_id, op7_quality_rff, op8_simhash_anchors, op9_weak_quality_rules, op10_decontaminate)
+    found = (op1_html_main_text, op2_byte_bpe, op3_license_scan, op4_pii_bootstrap, op5_chat_format, op6_language_id, op7_quality_rff, op8_simhash_anchors, op9_weak_quality_rules, op10_decontaminate, base_license_places, base_personal_spans, base_rule_counts)
     return {f.__name__: f for f in found}
 
 
@@ -144,5 +159,51 @@ FROM doc LEFT JOIN covered USING (rid) LEFT JOIN items USING (rid)
 """
 
 
+_LICENCE_SQL = r"""
+WITH doc AS (
+  SELECT row_number() OVER () AS rid, doc_id, coalesce(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'), []) AS w FROM documents
+), phrase(words, size, label) AS (VALUES ('mit license', 2, 'mit'), ('apache license', 2, 'apache'), ('general public license', 3, 'gpl')
+), place AS (SELECT rid, i, label FROM doc, unnest(range(len(w))) AS r(i), phrase WHERE w[i + size] = 'license' AND array_to_string(w[i + 1 : i + size], ' ') = words
+), found AS (SELECT rid, count(*) AS n, min(i) AS lo, max(i) AS hi, string_agg(DISTINCT label, ',' ORDER BY label) AS labels FROM place GROUP BY rid)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n, 0) AS BIGINT) AS n_base, lo AS first_word, hi AS last_word, coalesce(labels, '') AS base_labels
+FROM doc LEFT JOIN found USING (rid)
+"""
+
+_RULES_SQL = r"""
+WITH doc AS (
+  SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w,
+    list_filter(string_split(coalesce(text, ''), chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS l FROM documents
+), win AS (SELECT rid, i, array_to_string(w[i + 1 : i + 3], ' ') AS k FROM doc, unnest(range(greatest(len(w) - 2, 0))) AS r(i)
+), again AS (SELECT rid, i FROM (SELECT rid, i, count(*) OVER (PARTITION BY rid, k) AS n FROM win) WHERE n > 1
+), covered AS (SELECT rid, count(DISTINCT i + j) AS n FROM again, unnest(range(3)) AS s(j) GROUP BY rid
+), counted AS (
+  SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_string(w, '')) AS BIGINT) AS word_chars, CAST(length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')) AS BIGINT) AS n_symbols,
+    CAST(len(l) - len(list_distinct(l)) AS BIGINT) AS n_dup_lines, CAST(coalesce(n, 0) AS BIGINT) AS n_repeat_words FROM doc LEFT JOIN covered USING (rid))
+SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM counted
+"""
+
+_FORMS = {
+    "email": (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+", "true"),
+    "ip": (r"[0-9]+(?:\.[0-9]+)(?:\.[0-9]+)(?:\.[0-9]+)", "list_bool_and(list_transform(string_split(s, '.'), lambda x: length(ltrim(x, '0')) <= 3 AND CAST('0' || right(ltrim(x, '0'), 3) AS INT) <= 255))"),
+    "card": (r"[0-9](?:[\x20-]?[0-9])+", "length(d) BETWEEN 16 AND 19 AND list_sum(list_transform(range(length(d)), lambda i: CASE WHEN i % 2 = 0 THEN CAST(substr(d, length(d) - i, 1) AS INT) ELSE 2 * CAST(substr(d, length(d) - i, 1) AS INT) - CASE WHEN CAST(substr(d, length(d) - i, 1) AS INT) > 4 THEN 9 ELSE 0 END END)) % 10 = 0"),
+    "phone": (r"\+[0-9][\x20().0-9-]+[0-9]", "length(d) BETWEEN 8 AND 15"),
+}
+
+
+def _personal_sql() -> str:
+    found = []
+    for place, (kind, (form, holds)) in enumerate(_FORMS.items()):
+        cut = f"SELECT rid, regexp_extract_all(t, '{form}') AS m, string_split_regex(t, '{form}') AS p FROM doc"
+        spans = f"SELECT rid, m[i] AS s, regexp_replace(m[i], '[^0-9]', '', 'g') AS d, CAST(length(array_to_string(p[1 : i], '')) + length(array_to_string(m[1 : i - 1], '')) AS BIGINT) AS a FROM ({cut}), unnest(range(1, len(m) + 1)) AS r(i)"
+        found.append(f"SELECT rid, {place} AS place, '{kind}' AS kind, a, a + length(s) AS b FROM ({spans}) WHERE {holds}")
+    counts = ", ".join(f"count(*) FILTER (WHERE kind = '{kind}') AS n_{kind}" for kind in _FORMS)
+    total = ", ".join(f"CAST(coalesce(n_{kind}, 0) AS BIGINT) AS n_{kind}" for kind in _FORMS)
+    return (
+        f"WITH doc AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS t FROM documents), span AS ({' UNION ALL '.join(found)}), "
+        f"told AS (SELECT rid, {counts}, string_agg(concat_ws(':', kind, a, b), ',' ORDER BY place, a) AS spans FROM span GROUP BY rid) "
+        f"SELECT doc_id, {total}, sha256(coalesce(spans, '')) AS base_sha256 FROM doc LEFT JOIN told USING (rid)"
+    )
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op5_chat_format": _CHAT_SQL, "op10_decontaminate": _LEAK_SQL}
+    return {"op5_chat_format": _CHAT_SQL, "op10_decontaminate": _LEAK_SQL, "base_license_places": _LICENCE_SQL, "base_personal_spans": _personal_sql(), "base_rule_counts": _RULES_SQL}
