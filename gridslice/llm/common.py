@@ -79,6 +79,15 @@ def per_worker(name: str, build):
     return kept[name]
 
 
+def in_slices(batches, rows: int = 256):
+    """Arrow batches (of one column, or tuples of several) as lists of few rows each, so that little is held twice."""
+    for batch in batches:
+        columns = batch if isinstance(batch, tuple) else (batch,)
+        for lo in range(0, len(columns[0]), rows):
+            part = [c.slice(lo, rows).to_pylist() for c in columns]
+            yield part if isinstance(batch, tuple) else part[0]
+
+
 def replace_columns(df: DataFrame, new: dict[str, Column]) -> DataFrame:
     """``df`` with ``new`` columns; a column of the same name (in any case) gives way."""
     taken = {name.lower() for name in new}

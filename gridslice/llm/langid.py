@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gridslice.llm.common import per_worker, text_or_empty
+from gridslice.llm.common import in_slices, per_worker, text_or_empty
 
 GRAM_SIZES = (1, 2, 3)
 #: How many times the rows wanted of a language pass the bar on their hash, before they are ranked.
@@ -127,16 +127,9 @@ class Scorer:
         return names, np.where(known, share[np.arange(len(texts)), best], 0.0) if len(texts) else np.zeros(0)
 
 
-def _slices(batches: Iterator[pa.Array]) -> Iterator[list[str]]:
-    """Texts in small lists, so that few of a batch are held twice."""
-    for texts in batches:
-        for lo in range(0, len(texts), _BATCH):
-            yield texts.slice(lo, _BATCH).to_pylist()
-
-
 @F.arrow_udf(T.ArrayType(T.LongType()))
 def _gram_sets(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-    for texts in _slices(batches):
+    for texts in in_slices(batches, _BATCH):
         yield pa.array([gram_set(t) for t in texts], pa.list_(pa.int64()))
 
 
@@ -178,7 +171,7 @@ def fit(df: DataFrame, may_learn: Column, text: str = "text", lang: str = "lang"
     @F.arrow_udf(T.ArrayType(T.FloatType()))
     def kernels(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         scorer = Scorer(shared.value)
-        for texts in _slices(batches):
+        for texts in in_slices(batches, _BATCH):
             yield pa.array(list(scorer.kernels(texts)), pa.list_(pa.float32()))
 
     learned = rows.select("_lang", kernels("_t").alias("k")).collect()
@@ -212,7 +205,7 @@ def predict(df: DataFrame, model: Model | None, text: str = "text") -> DataFrame
     @F.arrow_udf(_RESULT)
     def score(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         scorer = Scorer(shared.value) if shared.value is not None else None
-        for texts in _slices(batches):
+        for texts in in_slices(batches, _BATCH):
             names, shares = scorer.predict(texts) if scorer else ([UNDETERMINED] * len(texts), np.zeros(len(texts)))
             yield pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(np.asarray(shares, dtype=np.float64))], ["lang_pred", "score"])
 
