@@ -12,7 +12,7 @@ DATA = "/root/testdata"
 def spark():
     from gridslice.session import local_session
 
-    session = local_session(2, 4, spark_driver_memory="4g", spark_ui_showConsoleProgress="false")
+    session = local_session(8, 4, spark_driver_memory="4g", spark_ui_showConsoleProgress="false")
     session.sparkContext.setLogLevel("ERROR")
     yield session
     session.stop()
