@@ -51,12 +51,17 @@ def cut_lineage(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def new_table(df: DataFrame) -> str:
+    """Write ``df`` as a Parquet table of its own in the shared folder; its path."""
+    path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return path
+
+
 def written(df: DataFrame) -> DataFrame:
     """``df`` as a Parquet table in the shared folder; like ``cut_lineage``, for plans whose
     partitioning a checkpoint cannot carry over (chains of unions)."""
-    path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.parquet(path)
+    return df.sparkSession.read.parquet(new_table(df))
 
 
 def per_worker(name: str, build):
