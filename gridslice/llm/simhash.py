@@ -159,7 +159,8 @@ def links(fps: DataFrame, small_anchor: int = 256) -> DataFrame:
     tasks = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     replicas = _replicas(fps.repartition(tasks, "fp"))  # a few small partitions would make all replicas
     counts = replicas.groupBy("half", "anchor").agg(F.count("*").alias("members")).filter("members > 1")
-    met = replicas.join(counts, ["half", "anchor"])
+    # Spark's estimates don't see how many rows an explode makes: by them a driver may be sent all anchors
+    met = replicas.join(counts.hint("merge"), ["half", "anchor"])
     compared = (
         met.filter(F.col("members") <= small_anchor)
         .groupBy("half", "anchor")

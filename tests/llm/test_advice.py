@@ -32,6 +32,13 @@ def test_near_copies_at_the_asked_similarity(spark):
     assert all(shingles.prefix_length(n, 80) == n - -(-4 * n // 5) + 1 for n in range(1, 99))
 
 
+def test_anchors_never_go_through_the_driver(spark):
+    """A broadcast of all anchors, which the estimate of a small input allows, is larger than a driver's memory."""
+    fps = spark.range(1000).selectExpr("xxhash64(id) as fp")
+    plan = simhash.links(fps)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
+
+
 def test_acceptance_does_not_depend_on_the_size_of_the_corpus(spark):
     """Few seeds of one context among 600,000 other keyed values, which once raised the bar for it."""
     from pyspark.sql import functions as F
