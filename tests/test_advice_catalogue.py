@@ -10,3 +10,26 @@ def test_fill_covers_every_conversation(spark, tmp_path):
     rows.write.parquet(f"{tmp_path}/conversations.parquet")
     found = {r.i0: r.n for r in catalogue.queries()["filter_fill"](spark, str(tmp_path)).collect()}
     assert found == {i: 3 for i in range(130)}
+
+
+def test_stores_of_texts_make_no_row_per_character(spark, tmp_path):
+    """The same bricks as from voxels, in every layout, and a row per text and brick at most on the way."""
+    from gridslice.operators import store as stores
+    from gridslice.plans.grid import GridSpec
+    from gridslice.plans.layout import component_layout, hilbert_layout, lexicographic_layout, replicated_layout, zorder_layout
+    from gridslice.sources.volumes import VOLUMES
+
+    texts = [(0, "a short one"), (1, None), (2, ""), (3, "Zeichen über ASCII \U0001f600 hinaus " * 9), (9, "x" * 300)]
+    spark.createDataFrame(texts, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    volume = VOLUMES["text4"]
+    extents = volume.extents(spark, str(tmp_path))
+    rows, whole = volume.build(spark, str(tmp_path)).cache(), volume.texts(spark, str(tmp_path))
+    held = stores._PLACED_AT_ONCE
+    for number, layout in enumerate([component_layout(GridSpec("t", extents)), component_layout(GridSpec("t", extents, 3, exclusive="chunk")), zorder_layout(GridSpec("t", extents)), zorder_layout(GridSpec("t", extents), "common"), hilbert_layout(GridSpec("t", extents)), lexicographic_layout(GridSpec("t", extents)), replicated_layout(GridSpec("t", extents))]):
+        stores._PLACED_AT_ONCE = held if number % 2 else 100
+        found = stores.write_texts(whole, volume.inner, layout, f"{tmp_path}/texts{number}", "v")
+        asked = stores.write(rows, layout, f"{tmp_path}/voxels{number}", ("v",))
+        columns = stores.bricks(asked).columns
+        assert sorted(map(str, stores.bricks(found).select(columns).collect())) == sorted(map(str, stores.bricks(asked).collect())), layout.name
+        assert stores.place_texts(whole, volume.inner, layout).count() < rows.count() * (3 if layout.copies else 1) / 4
+    stores._PLACED_AT_ONCE = held
