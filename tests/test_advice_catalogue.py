@@ -1,5 +1,6 @@
 """Whole axes: rows that earlier versions of the queries left out."""
 
+import pytest
 from pyspark.sql import functions as F
 
 
@@ -33,3 +34,23 @@ def test_stores_of_texts_make_no_row_per_character(spark, tmp_path):
         assert sorted(map(str, stores.bricks(found).select(columns).collect())) == sorted(map(str, stores.bricks(asked).collect())), layout.name
         assert stores.place_texts(whole, volume.inner, layout).count() < rows.count() * (3 if layout.copies else 1) / 4
     stores._PLACED_AT_ONCE = held
+
+
+@pytest.mark.parametrize("name", ["bounds", "class_counts", "class_share", "class_share_paper_shape", "combined_k", "combined_k2", "element_shape", "half_common_axis0", "half_exclusive_axis0"])
+def test_queries_follow_their_table(spark, small, tmp_path, name):
+    """Each answers from the rows that its table has when it is asked; equal to its SQL before and after they change."""
+    import duckdb
+
+    from gridslice import catalogue
+
+    rows = spark.read.parquet(f"{small}/lineitem.parquet")
+    found = []
+    for some in (rows, rows.filter("l_orderkey % 16 = 5 and l_linenumber < 3 and l_quantity < 20")):
+        some.write.mode("overwrite").parquet(f"{tmp_path}/lineitem.parquet")
+        con = duckdb.connect()
+        con.execute(f"create view lineitem as select * from '{tmp_path}/lineitem.parquet/*.parquet'")
+        asked = con.execute(catalogue.oracle_sql()[name])
+        names = [c[0] for c in asked.description]
+        found.append(sorted(map(tuple, catalogue.queries()[name](spark, str(tmp_path)).select(*names).collect())))
+        assert [pytest.approx(r) for r in sorted(asked.fetchall())] == found[-1]
+    assert found[0] != found[1]
