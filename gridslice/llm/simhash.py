@@ -247,12 +247,12 @@ def fingerprint_classes(df: DataFrame, doc_id: str = "doc_id", text: str = "text
 
 
 def classes_of(df: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = shingles.WORDS, percent: int = shingles.PERCENT) -> DataFrame:
-    """(doc_id, component_id) by shared shingles: fingerprints within two bits miss most near copies."""
+    """(doc_id, component_id) by fingerprints through the anchors, then by shared shingles: two bits alone miss most near copies."""
     return shingles.classes_of(df, doc_id, text, words, percent)
 
 
 def keep_first(df: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = shingles.WORDS, percent: int = shingles.PERCENT) -> DataFrame:
-    """The rows of ``df`` whose id is the smallest of their class by shared shingles, columns unchanged.
+    """The rows of ``df`` whose id is the smallest of their class (``classes_of``), columns unchanged.
 
     Of rows repeated with one id the one of the smallest text stays (null before others), the
     first by the remaining columns among equal ones; rows with a null id all stay.

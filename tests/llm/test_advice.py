@@ -32,6 +32,16 @@ def test_near_copies_at_the_asked_similarity(spark):
     assert all(shingles.prefix_length(n, 80) == n - -(-4 * n // 5) + 1 for n in range(1, 99))
 
 
+def test_fingerprints_decide_beside_shared_shingles(spark):
+    """Texts of one fingerprint that share few distinct shingles, as most of them repeat."""
+    same = "a phrase of some ten words that comes time and again " * 60
+    texts = [(5, same + " ".join(f"x{i}" for i in range(9))), (7, same + " ".join(f"y{i}" for i in range(9))), (9, "other words altogether " * 20)]
+    df = spark.createDataFrame(texts, "doc_id long, text string")
+    assert shingles.most_shared(*[shingles.low_bytes(shingles.shingle_set(t, 5)) for _, t in texts[:2]]) < 20
+    assert {r.doc_id: r.component_id for r in simhash.classes_of(df).collect()} == {5: 5, 7: 5, 9: 9}
+    assert {r.doc_id for r in simhash.keep_first(df).collect()} == {5, 9}
+
+
 def test_anchors_never_go_through_the_driver(spark):
     """A broadcast of all anchors, which the estimate of a small input allows, is larger than a driver's memory."""
     fps = spark.range(1000).selectExpr("xxhash64(id) as fp")
