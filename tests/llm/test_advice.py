@@ -32,6 +32,40 @@ def test_near_copies_at_the_asked_similarity(spark):
     assert all(shingles.prefix_length(n, 80) == n - -(-4 * n // 5) + 1 for n in range(1, 99))
 
 
+def test_loose_families_take_few_comparisons(spark, monkeypatch):
+    """Copies that are near their source and not each other: pairs compared grow with the copies, not with their square."""
+    rnd = random.Random(6)
+    source = [f"w{rnd.randrange(5000)}" for _ in range(300)]
+    texts = []
+    for i in range(150):
+        copy = list(source)
+        for k in rnd.sample(range(0, 300, 5), 1 + i % 12):
+            copy[k] = f"new{rnd.randrange(10**9)}"
+        texts.append(" ".join(copy))
+    sets = [set(shingles.shingle_set(t, 5).tolist()) for t in [*texts, " ".join(source)]]
+    bits = [simhash.fingerprint_bytes(t.encode()) for t in [*texts, " ".join(source)]]
+    root = list(range(len(sets)))
+    for _ in range(4):
+        for i, a in enumerate(sets):
+            for j, b in enumerate(sets):
+                if 5 * len(a & b) >= 4 * len(a | b) or (bits[i] ^ bits[j]).bit_count() <= 2:
+                    root[i] = root[j] = min(root[i], root[j])
+    assert sum(5 * len(a & b) >= 4 * len(a | b) for i, a in enumerate(sets) for b in sets[:i]) < 2500 < 11325  # of all pairs
+    compared, plain = [], shingles.new_table
+
+    def counted(some):
+        path = plain(some)
+        if some.columns == ["a", "b"]:
+            compared.append(spark.read.parquet(path).count())
+        return path
+
+    monkeypatch.setattr(shingles, "new_table", counted)
+    df = spark.createDataFrame([*enumerate(texts), (150, " ".join(source))], "doc_id long, text string").coalesce(1)
+    found = {r.doc_id: r.component_id for r in simhash.classes_of(df).collect()}
+    assert found == dict(enumerate(root))
+    assert sum(compared) < 5 * len(texts)
+
+
 def test_fingerprints_decide_beside_shared_shingles(spark):
     """Texts of one fingerprint that share few distinct shingles, as most of them repeat."""
     same = "a phrase of some ten words that comes time and again " * 60
