@@ -42,8 +42,23 @@ def delete_folder(spark: SparkSession, path: str) -> None:
     there.getFileSystem(spark._jsc.hadoopConfiguration()).delete(there, True)
 
 
-def cut_lineage(df: DataFrame) -> DataFrame:
-    """Write ``df`` to the shared checkpoint folder and read it back from there."""
+def files_for(rows: int, each: int = 20_000) -> int:
+    """How many files a table of so many short rows goes to.
+
+    A file is not only its rows: without Hadoop's native library a local file system starts
+    a process for the mode of each file and of its checksum.
+    """
+    return 1 + rows // each
+
+
+def in_files(df: DataFrame, files: int | None) -> DataFrame:
+    """``df`` dealt evenly over ``files`` partitions; as it is without a number."""
+    return df if files is None else df.repartition(files)
+
+
+def cut_lineage(df: DataFrame, files: int | None = None) -> DataFrame:
+    """Write ``df`` to the shared checkpoint folder, in ``files`` files if given, and read it back from there."""
+    df = in_files(df, files)
     context = df.sparkSession.sparkContext
     folder = shared_folder(df.sparkSession)
     if not context._jsc.sc().getCheckpointDir().isDefined():

@@ -179,13 +179,14 @@ def links(fps: DataFrame, small_anchor: int = 256) -> DataFrame:
     return compared.union(starred).distinct()
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, max_rounds: int = 60, files: int | None = None) -> DataFrame:
     """(node, root): the smallest node reachable from each node of ``edges`` (a, b).
 
     Each round links every node's larger neighbours to its smallest one, then its smaller
     neighbours likewise; labels never leave the cluster, only a count of changes does.
+    Each round's edges are written to ``files`` files, or to one a partition.
     """
-    current = cut_lineage(edges.select("a", "b").filter("a != b").distinct())
+    current = cut_lineage(edges.select("a", "b").filter("a != b").distinct(), files)
     if current.isEmpty():
         return current.select(F.col("a").alias("node"), F.col("b").alias("root"))
     before = None
@@ -202,7 +203,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
             .filter("a != b")
             .distinct()
         )
-        current = cut_lineage(small)
+        current = cut_lineage(small, files)
         state = current.agg(
             F.count("*").alias("n"), F.countDistinct("a").alias("nodes"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")
         ).first()
@@ -231,19 +232,19 @@ def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text") -
     return replace_columns(joined, {"fingerprint": as_hex(F.col("fp"))})
 
 
-def class_table(small: DataFrame) -> DataFrame:
+def class_table(small: DataFrame, files: int | None = None) -> DataFrame:
     """(fp, component_id) for rows (doc, fp)."""
-    firsts = cut_lineage(small.groupBy("fp").agg(F.min("doc").alias("first")))
-    found = components(links(firsts.select("fp")))
+    firsts = cut_lineage(small.groupBy("fp").agg(F.min("doc").alias("first")), files)
+    found = components(links(firsts.select("fp")), files=files)
     rooted = firsts.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     least = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
     return rooted.join(least, "root").select("fp", "component_id")
 
 
-def fingerprint_classes(df: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+def fingerprint_classes(df: DataFrame, doc_id: str = "doc_id", text: str = "text", files: int | None = None) -> DataFrame:
     """(doc_id, fp, component_id) by fingerprints, one row per row of ``df``: texts are read once."""
-    small = cut_lineage(with_fingerprint(df.select(F.col(f"`{doc_id}`").alias("doc"), F.col(f"`{text}`").alias("body")), "body").select("doc", "fp"))
-    return small.join(class_table(small), "fp").select(F.col("doc").alias(doc_id), "fp", "component_id")
+    small = cut_lineage(with_fingerprint(df.select(F.col(f"`{doc_id}`").alias("doc"), F.col(f"`{text}`").alias("body")), "body").select("doc", "fp"), files)
+    return small.join(class_table(small, files), "fp").select(F.col("doc").alias(doc_id), "fp", "component_id")
 
 
 def classes_of(df: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = shingles.WORDS, percent: int = shingles.PERCENT) -> DataFrame:

@@ -66,6 +66,39 @@ def test_loose_families_take_few_comparisons(spark, monkeypatch):
     assert sum(compared) < 5 * len(texts)
 
 
+def test_tables_of_ids_go_to_few_files(spark, monkeypatch):
+    """As many as their rows ask for, whatever the number of shuffle partitions: each file of a local file system starts processes."""
+    texts = [f"{' '.join(f'w{i}x{k}' for k in range(40))} end{j}" for i in range(60) for j in range(3)]
+    files = []
+
+    def tabled(some, plain=shingles.new_table):
+        path = plain(some)
+        if not {"body", "h"} & set(some.columns):
+            files.append(len(spark.read.parquet(path).inputFiles()))
+        return path
+
+    def cut(some, *args, plain=shingles.cut_lineage):
+        found = plain(some, *args)
+        files.append(found.rdd.getNumPartitions())
+        return found
+
+    monkeypatch.setattr(shingles, "new_table", tabled)
+    for module in (shingles, simhash):
+        monkeypatch.setattr(module, "cut_lineage", cut)
+    held = {"spark.sql.shuffle.partitions": "30", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {key: spark.conf.get(key) for key in held}
+    try:
+        for key, value in held.items():
+            spark.conf.set(key, value)
+        df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(2)
+        found = {r.doc_id: r.component_id for r in simhash.classes_of(df).collect()}
+    finally:
+        for key, value in before.items():
+            spark.conf.set(key, value)
+    assert found == {i: i - i % 3 for i in range(180)}
+    assert len(files) > 10 and set(files) == {1}
+
+
 def test_fingerprints_decide_beside_shared_shingles(spark):
     """Texts of one fingerprint that share few distinct shingles, as most of them repeat."""
     same = "a phrase of some ten words that comes time and again " * 60
