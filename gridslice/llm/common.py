@@ -94,11 +94,29 @@ def per_worker(name: str, build):
         for k in others:
             del kept[k]
         if others:
-            gc.collect()  # states of machines point at one another
+            give_back()
         kept[name] = build()
     return kept[name]
 
 
+def alone_in_worker(operator: str) -> None:
+    """Values of other operators go from this Python worker, for an operator that keeps none itself."""
+    per_worker(f"{operator} alone", lambda: None)
+
+
+def give_back() -> None:
+    """Freed memory goes to the system, which an executor's processes share; allocators keep it otherwise."""
+    import ctypes
+
+    import pyarrow
+
+    gc.collect()  # states of machines point at one another
+    pyarrow.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of glibc
+    if trim is not None:
+        trim(0)
+
+
 def in_slices(batches, rows: int = 256):
     """Arrow batches (of one column, or tuples of several) as lists of few rows each, so that little is held twice."""
     for batch in batches:

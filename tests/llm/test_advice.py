@@ -99,6 +99,20 @@ def test_tables_of_ids_go_to_few_files(spark, monkeypatch):
     assert len(files) > 10 and set(files) == {1}
 
 
+def test_shingles_run_without_values_of_other_operators():
+    """A worker that has served the tokens stage gives its tokenizer back before texts are compared."""
+    import sys
+
+    import pyarrow as pa
+
+    from gridslice.llm import common
+
+    common.per_worker("bpe held", lambda: [bytes(100)] * 9)
+    found = list(shingles._all_shingles(5).func(iter([pa.array(["two words", ""])])))
+    assert [len(x) for x in found[0].to_pylist()] == [1, 0]
+    assert not [k for k in sys.modules["_per_worker_values"].values if k.startswith("bpe")]
+
+
 def test_fingerprints_decide_beside_shared_shingles(spark):
     """Texts of one fingerprint that share few distinct shingles, as most of them repeat."""
     same = "a phrase of some ten words that comes time and again " * 60
